@@ -6,9 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import merkle, quality_rules
 from .common import documents
 
 
+def op1_merkle_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .merkle import edited_fingerprints
+
+    return edited_fingerprints(documents(spark, sf_dir))
+
+
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from leapchunk import _tokenizer_assets
 
@@ -33,5 +40,11 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(pieces_of(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_counts, op3_byte_bpe, op4_best_fit_packing)}
-ORACLES: dict[str, str] = {}
+def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_rules import judge
+
+    return judge(documents(spark, sf_dir)).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_merkle_fingerprints, op2_token_counts, op3_byte_bpe, op4_best_fit_packing, op9_quality_rules)}
+ORACLES: dict[str, str] = {"op1_merkle_fingerprints": merkle.ORACLE_SQL, "op9_quality_rules": quality_rules.ORACLE_SQL}
