@@ -40,11 +40,17 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(pieces_of(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json")))
 
 
+def op5_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .simhash import near_duplicates
+
+    return near_duplicates(documents(spark, sf_dir)).selectExpr("doc_id", "lower(lpad(hex(fp), 16, '0')) AS fingerprint", "component_id")
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality_rules import judge
 
     return judge(documents(spark, sf_dir)).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_merkle_fingerprints, op2_token_counts, op3_byte_bpe, op4_best_fit_packing, op9_quality_rules)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_merkle_fingerprints, op2_token_counts, op3_byte_bpe, op4_best_fit_packing, op5_simhash_groups, op9_quality_rules)}
 ORACLES: dict[str, str] = {"op1_merkle_fingerprints": merkle.ORACLE_SQL, "op9_quality_rules": quality_rules.ORACLE_SQL}
