@@ -12,6 +12,7 @@ An empty table gives no pieces. Columns beside the two named are not read.
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
 from functools import cache
@@ -19,6 +20,7 @@ from functools import cache
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -28,32 +30,67 @@ from .common import Scratch
 PER_PARTITION = 30_000
 #: Bins with at least this share filled stay as they are in the exchange rounds.
 FULL_ENOUGH = 0.999
+#: Words of ASCII and Latin-1 characters without "<" (which begins special strings): lower case and composition leave their pieces as they are.
+SIMPLE = re.compile("[!-;=-~\xa1-\xff]+").fullmatch
+#: Fixed value: the pieces that the tokenizer's own pattern makes.
+PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+", regex.IGNORECASE).findall
 
 
 class ChunkTokenizer:
     """The library's ids as little-endian bytes; each distinct run of non-space bytes is encoded once a cache's life.
 
-    For tokenizers that drop ASCII white space and never reach over it.
+    For BPE tokenizers that drop ASCII white space, never reach over it, and mark the last token of each of
+    their pieces by a word end. Words of Latin letters are encoded many at a time, as one text: the
+    marks tell where each word's ids end. Other words are encoded one by one.
     """
 
-    def __init__(self, path: str, cache_size: int = 400_000):
+    def __init__(self, path: str, cache_size: int = 500_000, word_end: str = "</w>"):
         from tokenizers import Tokenizer
 
         self.tok, self.cache, self.cache_size = Tokenizer.from_file(path), {}, cache_size
-        if self.tok.encode("a \n b", add_special_tokens=False).ids != self.tok.encode("a", add_special_tokens=False).ids + self.tok.encode("b", add_special_tokens=False).ids:
+        one = lambda x: self.tok.encode(x, add_special_tokens=False).ids
+        if one("a \n b") != one("a") + one("b"):
             raise ValueError("this tokenizer keeps white space; encode whole texts instead")
+        vocabulary = self.tok.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for v, i in vocabulary.items() if v.endswith(word_end)]] = True
+
+    def _encode_alone(self, words: list[str]) -> list[bytes]:
+        return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch_fast(words, add_special_tokens=False)]
+
+    def encode_words(self, words: list[str], together: int = 200) -> dict[str, bytes]:
+        odd = [w for w in words if not SIMPLE(w)]
+        out = dict(zip(odd, self._encode_alone(odd)))
+        simple = [w for w in words if SIMPLE(w)]
+        groups = [simple[i : i + together] for i in range(0, len(simple), together)]
+        for group, e in zip(groups, self.tok.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False)):
+            ids = np.array(e.ids, "<u4")
+            last = np.flatnonzero(self.ends[ids])
+            upto = np.cumsum([len(PIECES(w)) for w in group])
+            if upto[-1] != len(last):
+                out.update(zip(group, self._encode_alone(group)))
+                continue
+            raw, start = ids.tobytes(), 0
+            for w, stop in zip(group, ((last[upto - 1] + 1) * 4).tolist()):
+                out[w], start = raw[start:stop], stop
+        return out
 
     def encode_batch(self, texts: list[str]) -> list[bytes]:
         out = []
-        for s in range(0, len(texts), 256):
-            split = [t.encode().split() for t in texts[s : s + 256]]
+        for s in range(0, len(texts), 128):
+            split = [t.encode().split() for t in texts[s : s + 128]]
             if len(self.cache) > self.cache_size:
                 self.cache.clear()
-            new = list({w for ws in split for w in ws if w not in self.cache})
-            for w, e in zip(new, self.tok.encode_batch_fast([w.decode() for w in new], add_special_tokens=False)):
-                self.cache[w] = np.array(e.ids, "<u4").tobytes()
-            get = self.cache.__getitem__
-            out += [b"".join(map(get, ws)) for ws in split]
+            got = [list(map(self.cache.get, ws)) for ws in split]
+            new = {w: w.decode() for ws, ids in zip(split, got) for w, i in zip(ws, ids) if i is None}
+            coded = self.encode_words(list(new.values()))
+            self.cache.update((w, coded[x]) for w, x in new.items())
+            for ws, ids in zip(split, got):
+                if None in ids:
+                    for k, i in enumerate(ids):
+                        if i is None:
+                            ids[k] = self.cache[ws[k]]
+                out.append(b"".join(ids))
         return out
 
 
