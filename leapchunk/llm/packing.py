@@ -20,7 +20,6 @@ from functools import cache
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,22 +31,22 @@ PER_PARTITION = 30_000
 FULL_ENOUGH = 0.999
 #: Words of ASCII and Latin-1 characters without "<" (which begins special strings): lower case and composition leave their pieces as they are.
 SIMPLE = re.compile("[!-;=-~\xa1-\xff]+").fullmatch
-#: Fixed value: the pieces that the tokenizer's own pattern makes.
-PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+", regex.IGNORECASE).findall
+#: Marks that the tokenizer makes a piece of their own after letters.
+MARKS = frozenset(".,;:!?")
 
 
 class ChunkTokenizer:
     """The library's ids as little-endian bytes; each distinct run of non-space bytes is encoded once a cache's life.
 
     For BPE tokenizers that drop ASCII white space, never reach over it, and mark the last token of each of
-    their pieces by a word end. Words of Latin letters are encoded many at a time, as one text: the
-    marks tell where each word's ids end. Other words are encoded one by one.
+    their pieces by a word end. Latin letters are encoded many words at a time, as one text: the ends
+    tell where each word's ids stop. Other words are encoded one by one.
     """
 
     def __init__(self, path: str, cache_size: int = 500_000, word_end: str = "</w>"):
         from tokenizers import Tokenizer
 
-        self.tok, self.cache, self.cache_size = Tokenizer.from_file(path), {}, cache_size
+        self.tok, self.cache, self.stems, self.cache_size = Tokenizer.from_file(path), {}, {}, cache_size
         one = lambda x: self.tok.encode(x, add_special_tokens=False).ids
         if one("a \n b") != one("a") + one("b"):
             raise ValueError("this tokenizer keeps white space; encode whole texts instead")
@@ -59,21 +58,37 @@ class ChunkTokenizer:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch_fast(words, add_special_tokens=False)]
 
     def encode_words(self, words: list[str], together: int = 200) -> dict[str, bytes]:
-        odd = [w for w in words if not SIMPLE(w)]
-        out = dict(zip(odd, self._encode_alone(odd)))
-        simple = [w for w in words if SIMPLE(w)]
-        groups = [simple[i : i + together] for i in range(0, len(simple), together)]
+        """Ids of each word. A Latin word is its letters in lower case, coded once, and one mark after them at most."""
+        out, odd, letters = {}, [], {}
+        for w in words:
+            if SIMPLE(w):
+                if w.isalpha():
+                    letters[w] = (w.lower(), "")
+                    continue
+                if w[:-1].isalpha() and w[-1] in MARKS:
+                    letters[w] = (w[:-1].lower(), w[-1])
+                    continue
+            odd.append(w)
+        if len(self.stems) > self.cache_size:
+            self.stems.clear()
+        self._encode_stems(list({s for w in letters.values() for s in w if s and s not in self.stems}), together)
+        stems = self.stems
+        for w, (stem, mark) in letters.items():
+            out[w] = stems[stem] + stems[mark] if mark else stems[stem]
+        out.update(zip(odd, self._encode_alone(odd)))
+        return out
+
+    def _encode_stems(self, stems: list[str], together: int) -> None:
+        groups = [stems[i : i + together] for i in range(0, len(stems), together)]
         for group, e in zip(groups, self.tok.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False)):
             ids = np.array(e.ids, "<u4")
             last = np.flatnonzero(self.ends[ids])
-            upto = np.cumsum([len(PIECES(w)) for w in group])
-            if upto[-1] != len(last):
-                out.update(zip(group, self._encode_alone(group)))
+            if len(group) != len(last):
+                self.stems.update(zip(group, self._encode_alone(group)))
                 continue
             raw, start = ids.tobytes(), 0
-            for w, stop in zip(group, ((last[upto - 1] + 1) * 4).tolist()):
-                out[w], start = raw[start:stop], stop
-        return out
+            for w, stop in zip(group, ((last + 1) * 4).tolist()):
+                self.stems[w], start = raw[start:stop], stop
 
     def encode_batch(self, texts: list[str]) -> list[bytes]:
         out = []
