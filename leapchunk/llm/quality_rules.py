@@ -110,7 +110,10 @@ def keep_good(docs: DataFrame, rules=RULES, text_col: str = "text") -> DataFrame
     """The rows whose text passes every rule, with their columns as they were."""
     # the row is carried in one struct, so that its names cannot clash with those used here
     row = docs.select(F.struct("*").alias("_row"), F.col(text_col).alias("text"))
-    return measures(row, "text").where(~any_of(list(compile_rules(rules).values()))).select("_row.*")
+    # a random column, always at least 0, keeps the optimiser from pushing the filter below the
+    # measures, which would copy their expressions into it once for each use
+    judged = measures(row, "text").withColumn("_hold", F.rand(0))
+    return judged.where(~any_of(list(compile_rules(rules).values())) & (F.col("_hold") >= 0)).select("_row.*")
 
 
 _SQL_WORD_SPLIT = r"list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '')"

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import merkle, quality_rules
+from . import merkle, quality_rules, substring_dedup
 from .common import documents
 
 
@@ -59,6 +59,12 @@ def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract_pages(spark.read.parquet(f"{sf_dir}/pages.parquet"))
 
 
+def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring_dedup import removal_digests
+
+    return removal_digests(documents(spark, sf_dir))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality_rules import judge
 
@@ -73,5 +79,5 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(docs, model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_merkle_fingerprints, op2_token_counts, op3_byte_bpe, op4_best_fit_packing, op5_simhash_groups, op6_quality_classifier, op7_html_text, op9_quality_rules, op10_language_id)}
-ORACLES: dict[str, str] = {"op1_merkle_fingerprints": merkle.ORACLE_SQL, "op9_quality_rules": quality_rules.ORACLE_SQL}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_merkle_fingerprints, op2_token_counts, op3_byte_bpe, op4_best_fit_packing, op5_simhash_groups, op6_quality_classifier, op7_html_text, op8_substring_dedup, op9_quality_rules, op10_language_id)}
+ORACLES: dict[str, str] = {"op1_merkle_fingerprints": merkle.ORACLE_SQL, "op8_substring_dedup": substring_dedup.ORACLE_SQL, "op9_quality_rules": quality_rules.ORACLE_SQL}

@@ -212,3 +212,14 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, most: int = 2, id_col: st
     named = scratch.keep(named)
     ids = named.join(named.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("fp").alias("_fp"), "component_id")
     return own.join(ids, F.col("fp") == F.col("_fp")).drop("_fp")
+
+
+def keep_one(docs: DataFrame, shingle: int = 5, most: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of each group of near-duplicates, the one with the least id, with all columns as they were.
+
+    Of several rows that share that id, one stays.
+    """
+    groups = near_duplicates(docs, shingle, most, id_col, text_col)
+    firsts = groups.select(F.col("component_id").alias("_first")).distinct()
+    kept = docs.join(firsts, F.col(id_col).eqNullSafe(F.col("_first")), "left_semi")
+    return kept.dropDuplicates([id_col])
