@@ -21,7 +21,7 @@ def mark_lq(marked: DataFrame) -> DataFrame:
     before = F.coalesce(F.lag("is_dup").over(w), F.lit(False))
     d = marked.withColumn("in_lq", F.col("is_dup") & before).withColumn("is_head", F.col("is_dup") & ~before)
     heads = F.sum(F.col("is_head").cast("bigint")).over(w.rowsBetween(Window.unboundedPreceding, 0))
-    return d.withColumn("run_id", F.when("is_dup", heads))
+    return d.withColumn("run_id", F.when(F.col("is_dup"), heads))
 
 
 def lq_runs(lq: DataFrame) -> DataFrame:
