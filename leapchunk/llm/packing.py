@@ -12,6 +12,7 @@ An empty table gives no pieces. Columns beside the two named are not read.
 
 from __future__ import annotations
 
+import gc
 import re
 import zlib
 from collections.abc import Iterator
@@ -29,10 +30,8 @@ from .common import Scratch
 PER_PARTITION = 30_000
 #: Bins with at least this share filled stay as they are in the exchange rounds.
 FULL_ENOUGH = 0.999
-#: Words of ASCII and Latin-1 characters without "<" (which begins special strings): lower case and composition leave their pieces as they are.
-SIMPLE = re.compile("[!-;=-~\xa1-\xff]+").fullmatch
-#: Marks that the tokenizer makes a piece of their own after letters.
-MARKS = frozenset(".,;:!?")
+#: Latin letters, then ASCII marks but for "<" (which begins special strings): one piece each, whatever stands around.
+FORM = re.compile(r"([A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff]+)([!-/:;=-@\[-`{-~]*)").fullmatch
 
 
 class ChunkTokenizer:
@@ -43,7 +42,7 @@ class ChunkTokenizer:
     tell where each word's ids stop. Other words are encoded one by one.
     """
 
-    def __init__(self, path: str, cache_size: int = 500_000, word_end: str = "</w>"):
+    def __init__(self, path: str, cache_size: int = 900_000, word_end: str = "</w>"):
         from tokenizers import Tokenizer
 
         self.tok, self.cache, self.stems, self.cache_size = Tokenizer.from_file(path), {}, {}, cache_size
@@ -57,26 +56,18 @@ class ChunkTokenizer:
     def _encode_alone(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch_fast(words, add_special_tokens=False)]
 
-    def encode_words(self, words: list[str], together: int = 200) -> dict[str, bytes]:
-        """Ids of each word. A Latin word is its letters in lower case, coded once, and one mark after them at most."""
-        out, odd, letters = {}, [], {}
-        for w in words:
-            if SIMPLE(w):
-                if w.isalpha():
-                    letters[w] = (w.lower(), "")
-                    continue
-                if w[:-1].isalpha() and w[-1] in MARKS:
-                    letters[w] = (w[:-1].lower(), w[-1])
-                    continue
-            odd.append(w)
+    def encode_words(self, words: list[str], together: int = 200) -> list[bytes]:
+        """Ids of each word. A Latin word is its letters in lower case and a run of marks; either is coded once."""
+        forms = list(map(FORM, words))
+        odd = [w for w, m in zip(words, forms) if m is None]
+        alone = iter(self._encode_alone(odd))
         if len(self.stems) > self.cache_size:
             self.stems.clear()
-        self._encode_stems(list({s for w in letters.values() for s in w if s and s not in self.stems}), together)
-        stems = self.stems
-        for w, (stem, mark) in letters.items():
-            out[w] = stems[stem] + stems[mark] if mark else stems[stem]
-        out.update(zip(odd, self._encode_alone(odd)))
-        return out
+        pairs = [(m[1].lower(), m[2]) if m else None for m in forms]
+        known = self.stems
+        self._encode_stems([*{s for p in pairs if p for s in p if s not in known and s}], together)
+        known[""] = b""
+        return [next(alone) if p is None else known[p[0]] + known[p[1]] for p in pairs]
 
     def _encode_stems(self, stems: list[str], together: int) -> None:
         groups = [stems[i : i + together] for i in range(0, len(stems), together)]
@@ -91,24 +82,43 @@ class ChunkTokenizer:
                 self.stems[w], start = raw[start:stop], stop
 
     def encode_batch(self, texts: list[str]) -> list[bytes]:
+        # nothing here makes cycles, and searching the large caches for them takes a tenth of the time
+        collecting = gc.isenabled()
+        gc.disable()
+        try:
+            return self._encode_batch(texts)
+        finally:
+            if collecting:
+                gc.enable()
+
+    def _encode_batch(self, texts: list[str], step: int = 512) -> list[bytes]:
         out = []
-        for s in range(0, len(texts), 128):
-            split = [t.encode().split() for t in texts[s : s + 128]]
+        for s in range(0, len(texts), step):
+            split = [t.encode().split() for t in texts[s : s + step]]
             if len(self.cache) > self.cache_size:
                 self.cache.clear()
-            got = [list(map(self.cache.get, ws)) for ws in split]
-            new = {w: w.decode() for ws, ids in zip(split, got) for w, i in zip(ws, ids) if i is None}
-            coded = self.encode_words(list(new.values()))
-            self.cache.update((w, coded[x]) for w, x in new.items())
-            for ws, ids in zip(split, got):
-                if None in ids:
-                    for k, i in enumerate(ids):
-                        if i is None:
-                            ids[k] = self.cache[ws[k]]
+            cache = self.cache
+            got = [list(map(cache.get, ws)) for ws in split]
+            gaps = [_places_of_none(ids) for ids in got]
+            new = list({ws[k] for ws, at in zip(split, gaps) for k in at})
+            cache.update(zip(new, self.encode_words([w.decode() for w in new])))
+            for ws, ids, at in zip(split, got, gaps):
+                for k in at:
+                    ids[k] = cache[ws[k]]
                 out.append(b"".join(ids))
         return out
 
 
+def _places_of_none(items: list) -> list[int]:
+    out, k = [], -1
+    try:
+        while True:
+            k = items.index(None, k + 1)
+            out.append(k)
+    except ValueError:
+        return out
+
+
 @cache
 def tokenizer(path: str) -> ChunkTokenizer:
     import os
