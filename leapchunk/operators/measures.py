@@ -64,13 +64,13 @@ def speedup(costs: DataFrame, base: DataFrame, hash: str = "rabin", by: tuple[st
 def hit_ratios(costs: DataFrame, by: tuple[str, ...] = ("dataset",)) -> DataFrame:
     """(by..., slot, hits, of_lookups, of_tries): where accepted hints stood in their list."""
     d = costs.select(*by, (F.col("jumps") + F.col("fallbacks")).alias("lookups"), F.posexplode(F.arrays_zip("hits", "tries")).alias("slot", "x"))
-    return d.groupBy(*by, "slot").agg(F.sum("x.hits").alias("hits"), (F.sum("x.hits") / F.sum("lookups")).alias("of_lookups"), (F.sum("x.hits") / F.sum("x.tries")).alias("of_tries"))
+    return d.groupBy(*by, "slot").agg(F.sum("x.hits").alias("hits"), F.try_divide(F.sum("x.hits"), F.sum("lookups")).alias("of_lookups"), F.try_divide(F.sum("x.hits"), F.sum("x.tries")).alias("of_tries"))
 
 
 def miss_penalty(costs: DataFrame, by: tuple[str, ...] = ("dataset",)) -> DataFrame:
     """(by..., fallbacks, tests and digest bytes wasted for each)."""
     t = total_costs(costs, by)
-    return t.select(*by, "fallbacks", (F.col("wasted_window_tests") / F.col("fallbacks")).alias("window_tests_each"), (F.col("wasted_fp_bytes") / F.col("fallbacks")).alias("fp_bytes_each"))
+    return t.select(*by, "fallbacks", F.try_divide("wasted_window_tests", "fallbacks").alias("window_tests_each"), F.try_divide("wasted_fp_bytes", "fallbacks").alias("fp_bytes_each"))
 
 
 def scanned_fraction(costs: DataFrame, by: tuple[str, ...] = ("dataset",)) -> DataFrame:
