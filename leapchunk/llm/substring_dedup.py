@@ -16,8 +16,10 @@ anchor form a segment, of less than twice ``window`` words.
 4. Each document gets its repeated windows and drops the words they cover: maximal spans of at least ``window`` words.
 
 The reference is the corpus itself, which grows, so an automaton goes only to the task that holds its anchors and is not
-broadcast to all. An anchor with more than ``MOST_SEGMENTS`` distinct segments would overfill a task: its windows are dealt
-out by their text and counted by aggregation instead, which gives the same answer.
+broadcast to all. An automaton of an anchor with more than ``MOST_SEGMENTS`` distinct segments (the edges of a very common
+passage) would be large: its task counts the digests of the windows in an array instead. An anchor with more than
+``MOST_IN_TASK`` distinct segments would overfill the task: its windows are dealt out by their text and counted by
+aggregation. All three give the same answer.
 
 Null and empty texts have no words. Texts shorter than the window lose nothing. Repeated rows are repeated
 passages, also of one id. Whole texts are read. Only id and text are read; ``strip_repeats`` returns all columns.
@@ -40,6 +42,7 @@ from .common import Memo, Scratch
 WINDOW = 35
 GRAM = 8
 MOST_SEGMENTS = 500
+MOST_IN_TASK = 50_000
 #: Words of references in one automaton.
 SHARD_WORDS = 20_000
 
@@ -146,7 +149,18 @@ def _bits(starts: list[int]) -> int:
     return sum(1 << s for s in starts)
 
 
-def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gram: int = GRAM, most_segments: int = MOST_SEGMENTS) -> DataFrame:
+def counted_windows(segments: list[tuple], window: int) -> list[int]:
+    """Masks as the automaton gives them, by counting 64-bit digests of windows; for many segments of one anchor."""
+    digests = [[xxhash.xxh3_64_intdigest(b" ".join(body[s : s + window])) for s in range(len(body) - window + 1)] for _, _, _, body in segments]
+    size = [len(d) for d in digests]
+    flat = np.array([x for d in digests for x in d], np.uint64)
+    _, which = np.unique(flat, return_inverse=True)
+    times = np.bincount(which, weights=np.repeat([x[2] for x in segments], size))
+    often, ends = (times[which] > 1).tolist(), np.cumsum(size).tolist()
+    return [_bits([s for s, o in enumerate(often[e - k : e]) if o]) for e, k in zip(ends, size)]
+
+
+def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gram: int = GRAM, most_segments: int = MOST_SEGMENTS, most_in_task: int = MOST_IN_TASK) -> DataFrame:
     """(row, starts, masks): of each row that holds repeated windows, segments' first windows and bit masks of those repeated.
 
     docs: (row, text), with a row number that is the same in every pass.
@@ -155,15 +169,18 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a = Anchors(window, gram)
         for batch in batches:
-            rows, hashes = [], []
+            rows, hashes, times = [], [], []
             for row, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                h, _, _ = a.segments(a.words(text))
+                h, n = np.unique(a.segments(a.words(text))[0], return_counts=True)
                 hashes.append(h)
                 rows.append(np.full(len(h), row, np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(rows or [np.zeros(0, np.int64)])), pa.array(np.concatenate(hashes or [np.zeros(0, np.int64)]))], ["row", "anchor"])
+                times.append(n)
+            cols = [np.concatenate([np.zeros(0, np.int64), *c]) for c in (rows, hashes, times)]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["row", "anchor", "n"])
 
-    met = scratch.keep(docs.mapInArrow(anchors, "row bigint, anchor bigint"))
-    twice = met.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
+    met = scratch.keep(docs.mapInArrow(anchors, "row bigint, anchor bigint, n bigint"))
+    # kept as a table, so that the join can split a partition with a very frequent anchor
+    twice = scratch.keep(met.groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor"))
     wanted = met.join(twice, "anchor").groupBy("row").agg(F.collect_set("anchor").alias("anchors"))
     # collect_set is bounded by the row's own text
 
@@ -182,6 +199,7 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
 
     places = scratch.keep(docs.join(wanted, "row").select("row", "text", "anchors").mapInArrow(cut, "row bigint, start bigint, anchor bigint, digest binary, body binary"))
     scratch.drop(met)
+    scratch.drop(twice)
     kept = scratch.keep(places.groupBy("anchor", "digest").agg(F.count("*").alias("n"), F.any_value("body").alias("body")))
     sizes = kept.groupBy("anchor").agg(F.count("*").alias("distinct"), F.min("n").alias("least"))
     segments = kept.join(sizes, "anchor")
@@ -194,17 +212,20 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
         words = 0
 
         def flush() -> pa.RecordBatch:
-            automaton = SuffixAutomaton()
-            for _, _, n, body in held:
-                automaton.add(body, n)
-            automaton.finish()
-            masks = [-1 if n > 1 else _bits(automaton.repeated(body, window)) for _, _, n, body in held]
+            if len(held) > most_segments and held[0][0] == held[-1][0]:
+                masks = counted_windows(held, window)
+            else:
+                automaton = SuffixAutomaton()
+                for _, _, n, body in held:
+                    automaton.add(body, n)
+                automaton.finish()
+                masks = [-1 if n > 1 else _bits(automaton.repeated(body, window)) for _, _, n, body in held]
             return pa.RecordBatch.from_arrays([pa.array([x[0] for x in held], pa.int64()), pa.array([x[1] for x in held], pa.binary()), pa.array(masks, pa.int64())], ["anchor", "digest", "mask"])
 
         for batch in batches:
-            for anchor, digest, n, body in zip(*(batch.column(k).to_pylist() for k in range(4))):
-                # rows come sorted by anchor; an automaton holds whole anchors
-                if held and words >= SHARD_WORDS and held[-1][0] != anchor:
+            for anchor, digest, n, body, large in zip(*(batch.column(k).to_pylist() for k in range(5))):
+                # rows come sorted by size and anchor; an automaton holds whole anchors, a large anchor stands alone
+                if held and held[-1][0] != anchor and (words >= SHARD_WORDS or large > most_segments):
                     yield flush()
                     held, words = [], 0
                 held.append((anchor, digest, n, body.split()))
@@ -212,8 +233,8 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
         if held:
             yield flush()
 
-    few = looked.where(F.col("distinct") <= most_segments).select("anchor", "digest", "n", "body")
-    few = few.repartition("anchor").sortWithinPartitions("anchor")
+    few = looked.where(F.col("distinct") <= most_in_task).select("anchor", "digest", "n", "body", "distinct")
+    few = few.repartition("anchor").sortWithinPartitions("distinct", "anchor")
     by_automaton = few.mapInArrow(match, "anchor bigint, digest binary, mask bigint")
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -226,7 +247,7 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
                         col.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.binary()))], ["anchor", "digest", "n", "s", "content"])
 
-    many = looked.where(F.col("distinct") > most_segments).select("anchor", "digest", "n", "body").mapInArrow(windows, "anchor bigint, digest binary, n bigint, s int, content binary")
+    many = looked.where(F.col("distinct") > most_in_task).select("anchor", "digest", "n", "body").mapInArrow(windows, "anchor bigint, digest binary, n bigint, s int, content binary")
     often = many.groupBy("content").agg(F.sum("n").alias("times")).where("times > 1")
     by_content = many.join(often, "content").groupBy("anchor", "digest").agg(F.expr("bit_or(shiftleft(1L, s))").alias("mask"))
     masks = scratch.keep(plain.unionByName(by_automaton).unionByName(by_content).where("mask != 0"))
