@@ -214,12 +214,136 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, most: int = 2, id_col: st
     return own.join(ids, F.col("fp") == F.col("_fp")).drop("_fp")
 
 
-def keep_one(docs: DataFrame, shingle: int = 5, most: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row of each group of near-duplicates, the one with the least id, with all columns as they were.
+# -- similar texts --------------------------------------------------------------------------------------------
+#
+# Texts whose five-word shingles are 0.8 alike differ in about ten of the 64 bits of their fingerprints, far more than
+# the buckets above can bridge. So candidates come from two sides: the Golay buckets of the five-word fingerprints, and bands
+# of least shingle hashes, which find a pair at 0.8 with a chance of 0.999. Whatever the side, the shingles' exact
+# Jaccard similarity decides.
+
+BANDS, IN_BAND = 14, 4
+
+
+class Bands:
+    """Least hashes of shingle sets, and their band keys."""
+
+    def __init__(self, shingle: int):
+        self.shingle = shingle
+        r = np.random.default_rng(42)
+        self.a = (r.integers(1, 1 << 63, BANDS * IN_BAND, dtype=np.uint64) * np.uint64(2) + np.uint64(1))[:, None]
+        self.b = r.integers(0, 1 << 63, BANDS * IN_BAND, dtype=np.uint64)[:, None]
+
+    def of(self, words: list[bytes]) -> tuple[list[int], list[int]]:
+        """(least hashes, 32 bits each; keys of the bands)."""
+        if not words:
+            return [0] * (BANDS * IN_BAND), []
+        n = max(1, len(words) - self.shingle + 1)
+        h = np.fromiter((xxhash.xxh3_64_intdigest(b" ".join(words[i : i + self.shingle])) for i in range(n)), np.uint64, n)
+        least = np.full(BANDS * IN_BAND, np.iinfo(np.uint64).max, np.uint64)
+        for s in range(0, n, 4096):
+            np.minimum(least, (self.a * h[None, s : s + 4096] + self.b).min(1), out=least)
+        top = (least >> np.uint64(32)).astype("<u4")
+        keys = [xxhash.xxh3_64_intdigest(top[k * IN_BAND : (k + 1) * IN_BAND].tobytes(), k) for k in range(BANDS)]
+        return top.view("<i4").tolist(), np.array(keys, np.uint64).view(np.int64).tolist()
+
+
+def shingle_set(words: list[bytes], shingle: int) -> np.ndarray:
+    """Distinct 32-bit hashes of the shingles (fewer words: the whole sequence)."""
+    if not words:
+        return np.zeros(0, np.int32)
+    n = max(1, len(words) - shingle + 1)
+    return np.unique(np.fromiter((xxhash.xxh32_intdigest(b" ".join(words[i : i + shingle])) for i in range(n)), np.uint32, n)).view(np.int32)
+
+
+def band_pairs(rows: DataFrame, scratch: Scratch, least_share: float, small: int = SMALL) -> DataFrame:
+    """(a, b): texts that share a band. rows: (key, node, mins).
+
+    In a block of at most ``small`` members each is paired with the least and with the likest member of those that agree in
+    ``least_share`` of their least hashes. In a larger one each is paired with the least member; the other bands give it others.
+    """
+    rows = scratch.keep(rows)
+    size = scratch.keep(rows.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("least")).where("n > 1"))
+    met = rows.join(size, "key")
+
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            pairs = set()
+            for nodes, mins in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                node, m = np.array(nodes, np.int64), np.array(mins, np.int32)
+                order = np.argsort(node)
+                node, m = node[order], m[order]
+                share = np.stack([(m == x).mean(1) for x in m])
+                np.fill_diagonal(share, 0)
+                for k in range(len(node)):
+                    near = np.flatnonzero(share[k] >= least_share)
+                    for j in {int(near[0]), int(share[k].argmax())} if len(near) else ():
+                        pairs.add((int(max(node[k], node[j])), int(min(node[k], node[j]))))
+            a, b = zip(*pairs) if pairs else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    blocks = met.where(F.col("n") <= small).groupBy("key").agg(F.collect_list(F.struct("node", "mins")).alias("m")).select(F.col("m.node").alias("nodes"), F.col("m.mins").alias("mins"))
+    large = met.where((F.col("n") > small) & (F.col("node") != F.col("least"))).select(F.col("node").alias("a"), F.col("least").alias("b"))
+    return blocks.mapInArrow(choose, "a bigint, b bigint").unionByName(large)
+
+
+def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, node, component_id): groups of texts that links of at least ``similarity`` connect; component_id is their least id.
+
+    A link is an exact Jaccard similarity of the sets of ``shingle``-word shingles, lower-cased. Equal word sequences are one node, so
+    copies cost a row each and no pair. Null and empty texts are equal to each other.
+    """
+    scratch = Scratch(docs.sparkSession, "similar")
+    kind = dict(docs.dtypes)[id_col]
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bands = Bands(shingle)
+        for batch in batches:
+            cols: tuple[list, ...] = ([], [], [], [])
+            for text in batch.column(1).to_pylist():
+                words = (text or "").encode().lower().split()
+                for c, v in zip(cols, (xxhash.xxh3_64_intdigest(b" ".join(words)), simhash(text, shingle), *bands.of(words))):
+                    c.append(v)
+            signed = [pa.array(np.array(c, np.uint64).view(np.int64)) for c in cols[:2]]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *signed, pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.int64()))], [id_col, "node", "fp", "mins", "bands"])
+
+    own = scratch.keep(docs.select(id_col, text_col).mapInArrow(read, f"{id_col} {kind}, node bigint, fp bigint, mins array<int>, bands array<bigint>"))
+    distinct = scratch.keep(own.groupBy("node").agg(F.min(id_col).alias("least_id"), F.any_value(F.struct("fp", "mins", "bands")).alias("v")).select("node", "least_id", "v.*"))
+    # texts of one fingerprint hang on the least of them; the fingerprints are linked by their Golay buckets
+    prints = distinct.groupBy("fp").agg(F.min("node").alias("first"))
+    close = links(prints, scratch)
+    name = lambda c: prints.select(F.col("fp").alias(c), F.col("first").alias(f"n{c}"))
+    by_bits = close.join(name("a"), "a").join(name("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
+    by_print = distinct.join(prints, "fp").where("node != first").select(F.col("node").alias("a"), F.col("first").alias("b"))
+    by_band = band_pairs(distinct.select(F.explode("bands").alias("key"), "node", "mins"), scratch, similarity - 0.2)
+    every = by_bits.unionByName(by_print).unionByName(by_band)
+    pairs = scratch.keep(every.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    met = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingle_set((x or "").encode().lower().split(), shingle) for x in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int32()))], ["node", "s"])
+
+    # one row of each text that has a candidate; rows of one id may have several texts, so the node is compared too
+    ids = distinct.join(met, "node", "left_semi").select(F.col("least_id").alias("_id"), "node")
+    wanted = own.select(id_col, "node").join(ids, (F.col(id_col) == F.col("_id")) & (own["node"] == ids["node"]), "left_semi").dropDuplicates(["node"])
+    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(wanted.withColumnRenamed(id_col, "_id"), "_id")
+    sets = scratch.keep(texts.select("node", "_text").mapInArrow(cut, "node bigint, s array<int>").dropDuplicates(["node"]))
+    left, right = sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), sets.select(F.col("node").alias("b"), F.col("s").alias("sb"))
+    both = F.size(F.array_intersect("sa", "sb"))
+    alike = pairs.join(left, "a").join(right, "b").where(both >= similarity * (F.size("sa") + F.size("sb") - both)).select("a", "b")
+    roots = components(scratch.keep(alike), scratch)
+    named = scratch.keep(distinct.select("node", "least_id").join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("node", "least_id", F.coalesce("root", "node").alias("root")))
+    groups = named.join(named.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("node").alias("_n"), "component_id")
+    return own.select(id_col, "node").join(groups, F.col("node") == F.col("_n")).drop("_n")
+
+
+def keep_one(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of each group of similar texts, the one with the least id, with all columns as they were.
 
     Of several rows that share that id, one stays.
     """
-    groups = near_duplicates(docs, shingle, most, id_col, text_col)
+    groups = similar_texts(docs, shingle, similarity, id_col=id_col, text_col=text_col)
     firsts = groups.select(F.col("component_id").alias("_first")).distinct()
     kept = docs.join(firsts, F.col(id_col).eqNullSafe(F.col("_first")), "left_semi")
     return kept.dropDuplicates([id_col])
