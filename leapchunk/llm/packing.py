@@ -120,19 +120,19 @@ def _places_of_none(items: list) -> list[int]:
 
 
 @cache
-def tokenizer(path: str) -> ChunkTokenizer:
+def tokenizer(path: str, cache_size: int = 900_000) -> ChunkTokenizer:
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    return ChunkTokenizer(path)
+    return ChunkTokenizer(path, cache_size)
 
 
-def pieces_of(docs: DataFrame, path: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+def pieces_of(docs: DataFrame, path: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, cache_size: int = 900_000) -> DataFrame:
     """(id, piece, start, length, ids_crc32[, ids]) of every document, end id included; a narrow stage."""
     schema = f"{id_col} {dict(docs.dtypes)[id_col]}, piece int, start bigint, length bigint, ids_crc32 bigint" + ", ids array<int>" * with_ids
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t, end, step = tokenizer(path), np.array([end_id], "<u4").tobytes(), 4 * capacity
+        t, end, step = tokenizer(path, cache_size), np.array([end_id], "<u4").tobytes(), 4 * capacity
         for batch in batches:
             rows: list[tuple] = []
             for key, ids in zip(batch.column(0).to_pylist(), t.encode_batch([x or "" for x in batch.column(1).to_pylist()])):
