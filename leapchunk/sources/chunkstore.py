@@ -113,4 +113,6 @@ class ChunkStoreWriter(DataSourceArrowWriter):
 
 
 def register(spark) -> None:
+    """Registers the source and turns on the pushdown of filters to Python sources, which it needs."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(ChunkStore)

@@ -39,7 +39,6 @@ def test_chunk_store_source(spark, sf, tmp_path):
     files.write.format("chunkstore").mode("append").option("path", str(tmp_path)).save()
     back = spark.read.format("chunkstore").option("path", str(tmp_path)).load()
     assert {r.file_id: bytes(r.content) for r in back.collect()} == {r.file_id: bytes(r.content) for r in files.collect()}
-    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     one = spark.read.format("chunkstore").option("path", str(tmp_path)).load().where("file_id = 7")
     assert [r.file_id for r in one.collect()] == [7]
 
