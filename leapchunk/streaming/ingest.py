@@ -39,13 +39,14 @@ def ingest_rounds(files: DataFrame, store: str, checkpoint: str, params: ChunkPa
     return files.writeStream.foreachBatch(round).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def ingest_stateful(files: DataFrame, params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT", idle: str = "1 hour") -> DataFrame:
+def ingest_stateful(files: DataFrame, params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT", idle: str | None = None) -> DataFrame:
     """Chunks of a stream of files, with each lineage's hints as state.
 
-    The state of a lineage (fingerprints with their size lists) is dropped when nothing of it came for ``idle`` of processing
-    time: hints go cold, the store keeps everything.
+    With ``idle`` (such as '1 hour') the state of a lineage, fingerprints with their size lists, is dropped when nothing of it came for so
+    long in processing time: hints go cold, the store keeps everything. Such a query always has a next batch to run, so
+    it suits continuous triggers and never ends by itself.
     """
-    millis = int(pd.Timedelta(idle).total_seconds() * 1000)
+    millis = int(pd.Timedelta(idle).total_seconds() * 1000) if idle else 0
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -58,10 +59,11 @@ def ingest_stateful(files: DataFrame, params: ChunkParams = SMALL, hints: HintPa
             for c in leap_file(bytes(r.content or b""), pool, params, hints, accept):
                 out.append((key[0], key[1], r.generation, r.file_id, *c))
         state.update((json.dumps({fp.hex(): v.items for fp, v in pool.items()}),))
-        state.setTimeoutDuration(millis)
+        if millis:
+            state.setTimeoutDuration(millis)
         yield pd.DataFrame(out, columns=list(CHUNK_COLUMNS))
 
-    return files.select(*KEYS, "content").groupBy("dataset", "lineage").applyInPandasWithState(run, CHUNK_SCHEMA, "pool string", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return files.select(*KEYS, "content").groupBy("dataset", "lineage").applyInPandasWithState(run, CHUNK_SCHEMA, "pool string", "append", GroupStateTimeout.ProcessingTimeTimeout if idle else GroupStateTimeout.NoTimeout)
 
 
 def stateful_processor(params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT"):
@@ -78,11 +80,11 @@ def stateful_processor(params: ChunkParams = SMALL, hints: HintParams = HintPara
             self.state, self.now = state, {}
 
         def __contains__(self, fp):
-            return fp in self.now or self.state.contains_key((fp.hex(),))
+            return fp in self.now or self.state.containsKey((fp.hex(),))
 
         def __getitem__(self, fp):
             if fp not in self.now:
-                self.now[fp] = SizeList([tuple(x) for x in json.loads(self.state.get_value((fp.hex(),))[0])])
+                self.now[fp] = SizeList([tuple(x) for x in json.loads(self.state.getValue((fp.hex(),))[0])])
             return self.now[fp]
 
         def __setitem__(self, fp, value):
@@ -93,7 +95,7 @@ def stateful_processor(params: ChunkParams = SMALL, hints: HintParams = HintPara
 
         def flush(self):
             for fp, v in self.now.items():
-                self.state.update_value((fp.hex(),), (json.dumps(v.items),))
+                self.state.updateValue((fp.hex(),), (json.dumps(v.items),))
 
     class LeapProcessor(StatefulProcessor):
         def init(self, handle: StatefulProcessorHandle) -> None:
