@@ -86,9 +86,11 @@ def leap_round(files: DataFrame, pool: DataFrame, p: ChunkParams, hints: HintPar
         order = sorted(range(left.num_rows), key=lambda k: (left["generation"][k].as_py(), left["file_id"][k].as_py()))
         batches = left.take(pa.array(order, pa.int64())).combine_chunks().to_batches(max_chunksize=256)
         out = [chunk_batch(b, [leap_file(c, Overlay(frozen), p, hints, accept) for c in b.column(len(KEYS)).to_pylist()]) for b in batches]
-        return pa.Table.from_batches(out) if out else chunk_batch(left.schema.empty_table().to_batches()[0], [])
+        return pa.Table.from_batches(out or [chunk_batch(pa.RecordBatch.from_pylist([], left.schema), [])])
 
-    return project(files).groupBy("dataset", "lineage").cogroup(pool.groupBy("dataset", "lineage")).applyInArrow(run, CHUNK_SCHEMA)
+    # only the pools of lineages that have files in this round are moved
+    present = pool.join(files.select("dataset", "lineage").distinct(), ["dataset", "lineage"], "left_semi")
+    return project(files).groupBy("dataset", "lineage").cogroup(present.groupBy("dataset", "lineage")).applyInArrow(run, CHUNK_SCHEMA)
 
 
 def snapshot_rounds(files: DataFrame, p: ChunkParams, hints: HintParams = HintParams(), accept: str = "MT") -> DataFrame:

@@ -54,7 +54,7 @@ class HintParams:
 
     strict_rwt: a hint passes the window test only by its hash, not because it is the greatest size or ends the file.
     force_miss: run the test, then reject (the worst case). max_entries: size lists kept in memory for a lineage; the
-    least recently used go first, which costs hints but never changes what is stored.
+    oldest go first, which costs hints but never changes what is stored.
     """
 
     k: int = 2

@@ -124,6 +124,13 @@ def with_pool(stream: DataFrame, pool: DataFrame) -> DataFrame:
     return stream.join(pool.select("fp", "refs"), "fp", "left")
 
 
+def chunks_with_recipes(chunks: DataFrame, recipes: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Stream-stream join: chunks (file_id, seq, fp, ts) with the recipe records (file_id, seq, size, at) that come within ``late`` of them."""
+    left, right = chunks.withWatermark("ts", late), recipes.withWatermark("at", late).withColumnsRenamed({"file_id": "r_file", "seq": "r_seq"})
+    near = F.expr(f"at BETWEEN ts - INTERVAL {late} AND ts + INTERVAL {late}")
+    return left.join(right, (F.col("file_id") == F.col("r_file")) & (F.col("seq") == F.col("r_seq")) & near).drop("r_file", "r_seq")
+
+
 # -- the ingest log: what came when, and how much of it was new -----------------------------------------------------
 
 

@@ -71,6 +71,11 @@ def test_fingerprint_test_equals_regular(spark, sf, exec):
     assert "MapInArrow" in leap_chunks(files, accept="FPT", need_costs=False)._jdf.queryExecution().executedPlan().toString()
 
 
+def test_lineages_may_skip_generations(spark, sf):
+    files = T.documents_files(spark, sf, by="source").where("generation = 0 OR lineage < 'src3'")
+    assert cuts(leap_chunks(files, accept="FPT", exec="snapshot")) == cuts(cdc_chunks(files))
+
+
 @pytest.mark.parametrize("accept", ["RWT", "MT", "FPT"])
 def test_forced_misses_equal_regular(releases, accept):
     c = cut_lineage(leap_chunks(releases, hints=HintParams(force_miss=True), accept=accept))

@@ -107,6 +107,18 @@ def test_late_copies_are_dropped_within_the_watermark(spark, sf, tmp_path):
     assert sorted((r.fp, r.refs) for r in spark.table("once").collect()) == [("a", None), ("b", 3)]
 
 
+def test_chunks_meet_their_recipes(spark, tmp_path):
+    at = lambda c: F.to_timestamp(F.lit(c))
+    base = spark.createDataFrame([(1, 0, "a"), (1, 1, "b")], "file_id bigint, seq int, fp string")
+    base.withColumn("ts", at("2024-01-01 00:00:00")).coalesce(1).write.parquet(str(tmp_path / "c"))
+    r = base.select("file_id", "seq", F.lit(9).alias("size")).withColumn("at", F.when(F.col("seq") == 0, at("2024-01-01 00:30:00")).otherwise(at("2024-01-01 05:00:00")))
+    r.coalesce(1).write.parquet(str(tmp_path / "r"))
+    live = lambda d: spark.readStream.schema(spark.read.parquet(str(tmp_path / d)).schema).parquet(str(tmp_path / d))
+    q = S.chunks_with_recipes(live("c"), live("r")).writeStream.format("memory").queryName("met").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    q.awaitTermination(60)
+    assert [(x.fp, x["size"]) for x in spark.table("met").collect()] == [("a", 9)]
+
+
 @pytest.fixture(scope="module")
 def duck(sf):
     import duckdb
