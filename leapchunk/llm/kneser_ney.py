@@ -14,7 +14,7 @@ A document is rejected if its perplexity is over its language's threshold: with
 language's trusted documents, the threshold is q90 + MARGIN * (q90 - q50), times exp(SHORT / sqrt(units)) because the
 mean over few characters spreads wider. Languages without trusted documents keep all.
 
-Null text counts as empty (only the end mark is predicted). White space is made one space. Repeated rows are each scored
+Null text counts as empty: only the end mark is predicted, which is improbable, so it is rejected unless trusted texts are empty too. White space is made one space. Repeated rows are each scored
 and judged. An empty table, or no trusted rows: nothing is rejected. Null languages form a group of their own.
 Only id, text, language are read; ``keep_good`` returns all columns as they were.
 """
@@ -229,10 +229,12 @@ def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_co
     """(id, lang, text_hash, n_units, perplexity, threshold, kept) of every row; text_hash tells rows of one id apart."""
     scratch = Scratch(docs.sparkSession, "kneser_ney")
     good = scratch.keep(trusted_ids(labels, id_col))
-    model = build_model(docs.join(good, id_col, "left_semi").select(text_col), scratch)
+    # a sorted join at every size: a broadcast of the ids would stop working as they grow
+    trusted = docs.select(id_col, text_col).join(good.hint("merge"), id_col, "left_semi").select(text_col)
+    model = build_model(trusted, scratch)
     given = docs.select(id_col, F.col(text_col).alias("_body"), F.col(lang_col).alias("_lang"), F.xxhash64(text_col).alias("text_hash"))
     scored = scratch.keep(score(given, model, id_col, "_body", ("_lang", "text_hash")))
-    q = scored.join(good, id_col, "left_semi").groupBy("_lang").agg(F.percentile_approx("perplexity", [0.5, 0.9], 10000).alias("q"))
+    q = scored.join(good.hint("merge"), id_col, "left_semi").groupBy("_lang").agg(F.percentile_approx("perplexity", [0.5, 0.9], 10000).alias("q"))
     limits = q.select(F.col("_lang").alias("_of"), (F.col("q")[1] + margin * (F.col("q")[1] - F.col("q")[0])).alias("threshold"))
     rated = scored.join(limits, F.col("_lang").eqNullSafe(F.col("_of")), "left").withColumn("threshold", F.col("threshold") * F.exp(SHORT / F.sqrt("n_units")))
     return rated.select(id_col, F.col("_lang").alias(lang_col), "text_hash", "n_units", "perplexity", "threshold", (F.col("threshold").isNull() | (F.col("perplexity") <= F.col("threshold"))).alias("kept"))
