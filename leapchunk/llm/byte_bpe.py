@@ -17,6 +17,7 @@ special tokens, whatever strings the text holds.
 from __future__ import annotations
 
 import base64
+import gc
 import hashlib
 from collections.abc import Iterator
 from functools import cache
@@ -26,6 +27,8 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from .common import places_of_none
+
 #: Above every rank.
 NONE = np.int64(1 << 40)
 #: Pieces of more bytes than this are merged one by one.
@@ -38,7 +41,7 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class SegmentTreeBpe:
-    def __init__(self, ranks: dict[bytes, int], pattern: str, cache_size: int = 400_000):
+    def __init__(self, ranks: dict[bytes, int], pattern: str, cache_size: int = 500_000):
         self.ranks, self.pattern = ranks, regex.compile(pattern)
         self.tokens = {i: b for b, i in ranks.items()}
         self.byte_ids = np.array([ranks[bytes([i])] for i in range(256)], np.int64)
@@ -191,16 +194,27 @@ class SegmentTreeBpe:
     def digests(self, texts: list[str]) -> tuple[list[int], list[str], list[str]]:
         """Of each text: number of tokens, SHA-256 of its ids, SHA-256 of its decoded bytes."""
         out: tuple[list[int], list[str], list[str]] = ([], [], [])
-        for s in range(0, len(texts), 256):
-            split = [self.chunks(t) for t in texts[s : s + 256]]
-            if len(self.cache) > self.cache_size:
-                self.cache.clear()
-            self.learn({c for cs in split for c in cs if c not in self.cache})
-            for cs in split:
-                got = [self.cache[c] for c in cs]
-                out[0].append(sum(g[1] for g in got))
-                out[1].append(hashlib.sha256(",".join([g[0] for g in got]).encode()).hexdigest())
-                out[2].append(hashlib.sha256(b"".join([g[2] for g in got])).hexdigest())
+        # nothing here makes cycles, and searching the large cache for them takes time
+        collecting = gc.isenabled()
+        gc.disable()
+        try:
+            for s in range(0, len(texts), 512):
+                split = [self.chunks(t) for t in texts[s : s + 512]]
+                if len(self.cache) > self.cache_size:
+                    self.cache.clear()
+                got = [list(map(self.cache.get, cs)) for cs in split]
+                gaps = [places_of_none(g) for g in got]
+                self.learn({cs[k] for cs, at in zip(split, gaps) for k in at})
+                for cs, g, at in zip(split, got, gaps):
+                    for k in at:
+                        g[k] = self.cache[cs[k]]
+                    ids, n, raw = zip(*g) if g else ((), (), ())
+                    out[0].append(sum(n))
+                    out[1].append(hashlib.sha256(",".join(ids).encode()).hexdigest())
+                    out[2].append(hashlib.sha256(b"".join(raw)).hexdigest())
+        finally:
+            if collecting:
+                gc.enable()
         return out
 
 

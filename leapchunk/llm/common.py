@@ -81,3 +81,13 @@ class Memo(dict):
             self.clear()
         self[key] = out = self.make(key)
         return out
+
+
+def places_of_none(items: list) -> list[int]:
+    out, k = [], -1
+    try:
+        while True:
+            k = items.index(None, k + 1)
+            out.append(k)
+    except ValueError:
+        return out

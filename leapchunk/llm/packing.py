@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, places_of_none
 
 #: Pieces of a partition in each round.
 PER_PARTITION = 30_000
@@ -99,7 +99,7 @@ class ChunkTokenizer:
                 self.cache.clear()
             cache = self.cache
             got = [list(map(cache.get, ws)) for ws in split]
-            gaps = [_places_of_none(ids) for ids in got]
+            gaps = [places_of_none(ids) for ids in got]
             new = list({ws[k] for ws, at in zip(split, gaps) for k in at})
             cache.update(zip(new, self.encode_words([w.decode() for w in new])))
             for ws, ids, at in zip(split, got, gaps):
@@ -109,16 +109,6 @@ class ChunkTokenizer:
         return out
 
 
-def _places_of_none(items: list) -> list[int]:
-    out, k = [], -1
-    try:
-        while True:
-            k = items.index(None, k + 1)
-            out.append(k)
-    except ValueError:
-        return out
-
-
 @cache
 def tokenizer(path: str, cache_size: int = 900_000) -> ChunkTokenizer:
     import os
