@@ -219,9 +219,13 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, most: int = 2, id_col: st
 # Texts whose five-word shingles are 0.8 alike differ in about ten of the 64 bits of their fingerprints, far more than
 # the buckets above can bridge. So candidates come from two sides: the Golay buckets of the five-word fingerprints, and bands
 # of least shingle hashes, which find a pair at 0.8 with a chance of 0.999. Whatever the side, the shingles' exact
-# Jaccard similarity decides.
+# Jaccard similarity decides. A few pairs of each band are tried first; then all those of a band whose texts are still in
+# different groups.
 
 BANDS, IN_BAND = 14, 4
+#: Members of a tile of a large band.
+TILE = 512
+BLOCK = ("key", "i", "j")
 
 
 class Bands:
@@ -256,14 +260,12 @@ def shingle_set(words: list[bytes], shingle: int) -> np.ndarray:
 
 
 def band_pairs(rows: DataFrame, scratch: Scratch, least_share: float, small: int = SMALL) -> DataFrame:
-    """(a, b): texts that share a band. rows: (key, node, mins).
+    """(a, b): first proposals among texts that share a band. rows: (key, node, n, least, mins) of shared bands.
 
     In a block of at most ``small`` members each is paired with the least and with the likest member of those that agree in
-    ``least_share`` of their least hashes. In a larger one each is paired with the least member; the other bands give it others.
+    ``least_share`` of their least hashes. In a larger one each is paired with the least member. What these leave apart,
+    ``missed_links`` compares.
     """
-    rows = scratch.keep(rows)
-    size = scratch.keep(rows.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("least")).where("n > 1"))
-    met = rows.join(size, "key")
 
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -281,11 +283,89 @@ def band_pairs(rows: DataFrame, scratch: Scratch, least_share: float, small: int
             a, b = zip(*pairs) if pairs else ((), ())
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    blocks = met.where(F.col("n") <= small).groupBy("key").agg(F.collect_list(F.struct("node", "mins")).alias("m")).select(F.col("m.node").alias("nodes"), F.col("m.mins").alias("mins"))
-    large = met.where((F.col("n") > small) & (F.col("node") != F.col("least"))).select(F.col("node").alias("a"), F.col("least").alias("b"))
+    blocks = rows.where(F.col("n") <= small).groupBy("key").agg(F.collect_list(F.struct("node", "mins")).alias("m")).select(F.col("m.node").alias("nodes"), F.col("m.mins").alias("mins"))
+    large = rows.where((F.col("n") > small) & (F.col("node") != F.col("least"))).select(F.col("node").alias("a"), F.col("least").alias("b"))
     return blocks.mapInArrow(choose, "a bigint, b bigint").unionByName(large)
 
 
+def across(labels: np.ndarray) -> np.ndarray:
+    """Members whose comparison with all others covers every pair of different labels: those outside the most common one."""
+    kinds, n = np.unique(labels, return_counts=True)
+    return np.flatnonzero(labels != kinds[n.argmax()])
+
+
+def hopeful(labels: np.ndarray, mins: np.ndarray, least_share: float) -> np.ndarray:
+    """Members that agree in ``least_share`` of their least hashes with one of another label."""
+    out = np.zeros(len(labels), bool)
+    for k in across(labels):
+        near = ((mins == mins[k]).mean(1) >= least_share) & (labels != labels[k])
+        out |= near
+        out[k] |= near.any()
+    return np.flatnonzero(out)
+
+
+def joining_links(labels: np.ndarray, sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Places of exact links that connect all labels which links among the members connect; no set is empty."""
+    labels, size = labels.copy(), np.fromiter(map(len, sets), np.int64, len(sets))
+    kinds, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    starts, out = np.cumsum(size) - size, []
+    for k in across(labels):
+        if (labels == labels[k]).all():
+            break
+        has = np.zeros(len(kinds), bool)
+        has[flat[starts[k] : starts[k] + size[k]]] = True
+        both = np.add.reduceat(has[flat], starts, dtype=np.int64)
+        for j in np.flatnonzero((both >= similarity * (size[k] + size - both)) & (labels != labels[k])).tolist():
+            if labels[j] != labels[k]:
+                labels[labels == labels[j]] = labels[k]
+                out.append((int(k), j))
+    return out
+
+
+def missed_links(met: DataFrame, sketches: DataFrame, sets: DataFrame, roots: DataFrame, scratch: Scratch, least_share: float, similarity: float) -> DataFrame:
+    """(a, b): links that connect whatever the first proposals left apart in a band of any size.
+
+    met: (key, node) of shared bands, roots: (node, root) of the groups so far. In a band of several groups each member meets each
+    of the other groups. Bands are cut into tiles of about ``TILE``, those of its largest group apart, and
+    every two tiles that may hold different groups meet in a block; the largest group's tiles do not meet each other.
+    A block compares sketches first, then shingles of those that agree in ``least_share``, and gives a forest, not all pairs.
+    """
+    at = scratch.keep(met.select("key", "node").join(roots, "node", "left").select("key", "node", F.coalesce("root", "node").alias("root")))
+    per = at.groupBy("key", "root").agg(F.count("*").alias("n"))
+    size = per.groupBy("key").agg(F.sum("n").alias("n"), F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("groups")).where("groups > 1")
+    tiles = lambda n: F.when(F.col("n") <= 2 * TILE, 1).otherwise(F.ceil(n / TILE)).cast("int")
+    size = size.select("key", F.col("top.root").alias("largest"), tiles(F.col("top.n")).alias("ours"), tiles(F.col("n") - F.col("top.n")).alias("others"))
+    inside = F.col("root") == F.col("largest")
+    tile = F.pmod(F.xxhash64("node"), F.when(inside, F.col("ours")).otherwise(F.col("others"))).cast("int")
+    upto = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    pair = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+    mine = F.transform(upto("others"), lambda x: pair(F.col("tile"), x))
+    foreign = F.concat(F.transform(upto("ours"), lambda x: pair(x, F.col("tile"))), F.transform(F.filter(upto("others"), lambda x: x != F.col("tile")), lambda x: pair(-1 - F.least(x, F.col("tile")), F.greatest(x, F.col("tile")))))
+    dealt = at.join(size, "key").withColumn("tile", tile).select("key", "node", "root", F.explode(F.when(inside, mine).otherwise(foreign)).alias("block")).select("key", "block.*", "node", "root")
+
+    def select(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for *block, nodes, roots, mins in zip(*(c.to_pylist() for c in batch.columns)):
+                rows += [(*block, nodes[k], roots[k]) for k in hopeful(np.array(roots, np.int64), np.array(mins, np.int32), least_share)]
+            cols = zip(*rows) if rows else ((),) * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()))], [*BLOCK, "node", "root"])
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = set()
+            for node, root, sets_ in zip(*batch.columns):
+                own, s = node.values.to_numpy(), [x.values.to_numpy() for x in sets_.values]
+                found |= {(int(own[k]), int(own[j])) for k, j in joining_links(root.values.to_numpy(), s, similarity)}
+            a, b = zip(*found) if found else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    blocks = dealt.join(sketches, "node").groupBy(*BLOCK).agg(F.collect_list(F.struct("node", "root", "mins")).alias("m")).select(*BLOCK, "m.node", "m.root", "m.mins")
+    chosen = scratch.keep(blocks.mapInArrow(select, "key bigint, i int, j int, node bigint, root bigint"))
+    exact = chosen.join(sets, "node").groupBy(*BLOCK).agg(F.collect_list(F.struct("node", "root", "s")).alias("m")).select("m.node", "m.root", "m.s")
+    return exact.mapInArrow(verify, "a bigint, b bigint").distinct()
+
+
 def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, node, component_id): groups of texts that links of at least ``similarity`` connect; component_id is their least id.
 
@@ -314,7 +394,10 @@ def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id
     name = lambda c: prints.select(F.col("fp").alias(c), F.col("first").alias(f"n{c}"))
     by_bits = close.join(name("a"), "a").join(name("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
     by_print = distinct.join(prints, "fp").where("node != first").select(F.col("node").alias("a"), F.col("first").alias("b"))
-    by_band = band_pairs(distinct.select(F.explode("bands").alias("key"), "node", "mins"), scratch, similarity - 0.2)
+    sketches, in_bands = distinct.select("node", "mins"), distinct.select(F.explode("bands").alias("key"), "node")
+    size = in_bands.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("least")).where("n > 1")
+    shared = scratch.keep(in_bands.join(size, "key"))
+    by_band = band_pairs(shared.join(sketches, "node"), scratch, similarity - 0.2)
     every = by_bits.unionByName(by_print).unionByName(by_band)
     pairs = scratch.keep(every.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     met = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
@@ -332,7 +415,9 @@ def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id
     left, right = sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), sets.select(F.col("node").alias("b"), F.col("s").alias("sb"))
     both = F.size(F.array_intersect("sa", "sb"))
     alike = pairs.join(left, "a").join(right, "b").where(both >= similarity * (F.size("sa") + F.size("sb") - both)).select("a", "b")
-    roots = components(scratch.keep(alike), scratch)
+    first = components(scratch.keep(alike), scratch)
+    missed = missed_links(shared, sketches, sets, first, scratch, similarity - 0.2, similarity)
+    roots = components(scratch.keep(first.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(missed)), scratch)
     named = scratch.keep(distinct.select("node", "least_id").join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("node", "least_id", F.coalesce("root", "node").alias("root")))
     groups = named.join(named.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("node").alias("_n"), "component_id")
     return own.select(id_col, "node").join(groups, F.col("node") == F.col("_n")).drop("_n")

@@ -249,6 +249,42 @@ def test_similar_texts_against_all_pairs(spark, monkeypatch, small):
     assert [rows[i] for i in range(len(texts))] == want if small == 64 else sum(rows[i] == w for i, w in enumerate(want)) > 0.9 * len(want)
 
 
+def edited_copies(n, edits, seed):
+    """A text and copies of it, each with words of its own: many are near the original and fewer near each other."""
+    r = random.Random(seed)
+    base = [f"w{r.randrange(5000)}" for _ in range(200)]
+    out = [base]
+    for k in range(n):
+        c = list(base)
+        for at in r.sample(range(200), edits):
+            c[at] = f"new{k}x{at}"
+        out.append(c)
+    return [" ".join(c) for c in out]
+
+
+def groups_by_all_pairs(texts):
+    words = [t.split() for t in texts]
+    sets = [{tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for w in words]
+    root = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if root[i] != root[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a, b = sorted((root[i], root[j]))
+                root = [a if x == b else x for x in root]
+    return root
+
+
+@pytest.mark.parametrize("copies, tile", [(400, 512), (400, 30)])
+def test_large_groups_of_near_copies_against_all_pairs(spark, monkeypatch, copies, tile):
+    monkeypatch.setattr(simhash, "TILE", tile, raising=False)
+    texts = edited_copies(copies, 4, 5) + edited_copies(20, 12, 6)
+    random.Random(7).shuffle(texts)
+    want = groups_by_all_pairs(texts)
+    rows = {x.doc_id: x.component_id for x in simhash.similar_texts(frame(spark, texts)).collect()}
+    assert max(collections.Counter(want).values()) > 0.6 * copies
+    assert [rows[i] for i in range(len(texts))] == want
+
+
 def test_golay_code_is_perfect():
     table = simhash.decoder()
     assert table.min() == 0 and (np.bincount(table) == 2048).all()
