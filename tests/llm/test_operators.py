@@ -274,7 +274,7 @@ def groups_by_all_pairs(texts):
     return root
 
 
-@pytest.mark.parametrize("copies, tile", [(400, 512), (400, 30)])
+@pytest.mark.parametrize("copies, tile", [(60, 512), (400, 512), (400, 30)])
 def test_large_groups_of_near_copies_against_all_pairs(spark, monkeypatch, copies, tile):
     monkeypatch.setattr(simhash, "TILE", tile, raising=False)
     texts = edited_copies(copies, 4, 5) + edited_copies(20, 12, 6)
