@@ -26,7 +26,7 @@ from functools import cache
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch
@@ -366,9 +366,22 @@ def missed_links(met: DataFrame, sketches: DataFrame, sets: DataFrame, roots: Da
     return exact.mapInArrow(verify, "a bigint, b bigint").distinct()
 
 
+def row_key(id_col: str, text_col: str) -> Column:
+    """A row by its id and text: never null, and equal for repeated rows only."""
+    return F.xxhash64(F.col(id_col), F.col(text_col)).alias("_row")
+
+
 def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, node, component_id): groups of texts that links of at least ``similarity`` connect; component_id is their least id.
 
+    Null ids count as ids only where a group has no other.
+    """
+    return rooted_texts(docs, shingle, similarity, id_col, text_col).select(id_col, "node", "component_id")
+
+
+def rooted_texts(docs: DataFrame, shingle: int, similarity: float, id_col: str, text_col: str) -> DataFrame:
+    """(id, _row, node, root, component_id) of every row; a group is known by its root, as ids may be null or repeated.
+
     A link is an exact Jaccard similarity of the sets of ``shingle``-word shingles, lower-cased. Equal word sequences are one node, so
     copies cost a row each and no pair. Null and empty texts are equal to each other.
     """
@@ -384,10 +397,10 @@ def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id
                 for c, v in zip(cols, (xxhash.xxh3_64_intdigest(b" ".join(words)), simhash(text, shingle), *bands.of(words))):
                     c.append(v)
             signed = [pa.array(np.array(c, np.uint64).view(np.int64)) for c in cols[:2]]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *signed, pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.int64()))], [id_col, "node", "fp", "mins", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), *signed, pa.array(cols[2], pa.list_(pa.int32())), pa.array(cols[3], pa.list_(pa.int64()))], [id_col, "_row", "node", "fp", "mins", "bands"])
 
-    own = scratch.keep(docs.select(id_col, text_col).mapInArrow(read, f"{id_col} {kind}, node bigint, fp bigint, mins array<int>, bands array<bigint>"))
-    distinct = scratch.keep(own.groupBy("node").agg(F.min(id_col).alias("least_id"), F.any_value(F.struct("fp", "mins", "bands")).alias("v")).select("node", "least_id", "v.*"))
+    own = scratch.keep(docs.select(id_col, text_col, row_key(id_col, text_col)).mapInArrow(read, f"{id_col} {kind}, _row bigint, node bigint, fp bigint, mins array<int>, bands array<bigint>"))
+    distinct = scratch.keep(own.groupBy("node").agg(F.min(id_col).alias("least_id"), F.min("_row").alias("_row"), F.any_value(F.struct("fp", "mins", "bands")).alias("v")).select("node", "least_id", "_row", "v.*"))
     # texts of one fingerprint hang on the least of them; the fingerprints are linked by their Golay buckets
     prints = distinct.groupBy("fp").agg(F.min("node").alias("first"))
     close = links(prints, scratch)
@@ -407,10 +420,9 @@ def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id
             sets = [shingle_set((x or "").encode().lower().split(), shingle) for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int32()))], ["node", "s"])
 
-    # one row of each text that has a candidate; rows of one id may have several texts, so the node is compared too
-    ids = distinct.join(met, "node", "left_semi").select(F.col("least_id").alias("_id"), "node")
-    wanted = own.select(id_col, "node").join(ids, (F.col(id_col) == F.col("_id")) & (own["node"] == ids["node"]), "left_semi").dropDuplicates(["node"])
-    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(wanted.withColumnRenamed(id_col, "_id"), "_id")
+    # one row of each text that has a candidate
+    wanted = distinct.join(met, "node", "left_semi").select("node", "_row")
+    texts = docs.select(row_key(id_col, text_col), F.col(text_col).alias("_text")).join(wanted, "_row")
     sets = scratch.keep(texts.select("node", "_text").mapInArrow(cut, "node bigint, s array<int>").dropDuplicates(["node"]))
     left, right = sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), sets.select(F.col("node").alias("b"), F.col("s").alias("sb"))
     both = F.size(F.array_intersect("sa", "sb"))
@@ -419,16 +431,16 @@ def similar_texts(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id
     missed = missed_links(shared, sketches, sets, first, scratch, similarity - 0.2, similarity)
     roots = components(scratch.keep(first.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(missed)), scratch)
     named = scratch.keep(distinct.select("node", "least_id").join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("node", "least_id", F.coalesce("root", "node").alias("root")))
-    groups = named.join(named.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("node").alias("_n"), "component_id")
-    return own.select(id_col, "node").join(groups, F.col("node") == F.col("_n")).drop("_n")
+    groups = named.join(named.groupBy("root").agg(F.min("least_id").alias("component_id")), "root").select(F.col("node").alias("_n"), "root", "component_id")
+    return own.select(id_col, "_row", "node").join(groups, F.col("node") == F.col("_n")).drop("_n")
 
 
 def keep_one(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row of each group of similar texts, the one with the least id, with all columns as they were.
 
-    Of several rows that share that id, one stays.
+    Of several rows of a group that share that id, the one with the least hash stays; rows of other groups that share it are not
+    touched. A null id is above all others.
     """
-    groups = similar_texts(docs, shingle, similarity, id_col=id_col, text_col=text_col)
-    firsts = groups.select(F.col("component_id").alias("_first")).distinct()
-    kept = docs.join(firsts, F.col(id_col).eqNullSafe(F.col("_first")), "left_semi")
-    return kept.dropDuplicates([id_col])
+    least = F.min(F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), "_row")).alias("m")
+    firsts = rooted_texts(docs, shingle, similarity, id_col, text_col).groupBy("root").agg(least).select("m._row")
+    return docs.withColumn("_row", row_key(id_col, text_col)).join(firsts, "_row", "left_semi").dropDuplicates(["_row"]).drop("_row")

@@ -304,6 +304,15 @@ def test_keep_one(spark):
     assert sorted(r.doc_id for r in out.collect()) == [1, 2] and out.columns == docs.columns
 
 
+def test_keep_one_with_null_and_repeated_ids(spark):
+    near = prose(100, 3)
+    texts = [(None, prose(100, 1)), (None, prose(100, 2)), (None, near), (None, near + " end"), (7, prose(100, 4)), (7, prose(100, 5)), (7, prose(100, 5)), (8, prose(100, 6)), (None, prose(100, 6)), (None, None), (None, "")]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in texts], DOCS)
+    got = sorted((r.doc_id or 0, r.text or "") for r in simhash.keep_one(docs).collect())
+    assert [x for x in got if x[1] not in (near, near + " end")] == sorted([(0, texts[0][1]), (0, texts[1][1]), (7, texts[4][1]), (7, texts[5][1]), (8, texts[7][1]), (0, "")])
+    assert len(got) == 7
+
+
 # -- 6 ------------------------------------------------------------------------------------------------
 
 
