@@ -14,9 +14,9 @@ def file_similarity(chunks: DataFrame, least: int = 2, hot: int = 1000) -> DataF
     """(a, b, shared): pairs of files with different numbers of chunks that share more than ``least`` distinct chunks.
 
     A pair shares at least one chunk, so files meet on fingerprints. A fingerprint in more than ``hot`` files would make
-    a pair of each two; its files are paired by their other chunks, and the hot chunks they share are added by
-    comparing the short sorted arrays of hot chunks that each file carries. Pairs that share hot chunks only are left to
-    ``top_chunks``: they are boilerplate, not similarity.
+    a pair of each two, chunk by chunk; its files are paired by their other chunks, and the hot chunks they share are added by
+    comparing the short sorted arrays of hot chunks that each file carries. For pairs that share hot chunks only, files of
+    one set of hot chunks are a class: classes meet on the rarest of their chunks, all but ``least``, and those that share enough give their files' pairs.
     """
     per = chunks.select("file_id", "fp").distinct()
     n = chunks.groupBy("file_id").agg(F.count("*").alias("n"))
@@ -29,6 +29,15 @@ def file_similarity(chunks: DataFrame, least: int = 2, hot: int = 1000) -> DataF
     none = F.array().cast("array<string>")
     pairs = pairs.join(carry.select(F.col("file_id").alias("a"), F.col("h").alias("ha")), "a", "left").join(carry.select(F.col("file_id").alias("b"), F.col("h").alias("hb")), "b", "left")
     pairs = pairs.withColumn("shared", F.col("shared") + F.size(F.array_intersect(F.coalesce("ha", none), F.coalesce("hb", none))))
+    sets = carry.select("file_id", F.array_sort("h").alias("h")).where(F.size("h") > least)
+    classes = sets.select("h").distinct()
+    rare = hots.select("fp", "files").distinct()
+    order = classes.select("h", F.explode("h").alias("fp")).join(rare, "fp").groupBy("h").agg(F.array_sort(F.collect_list(F.struct("files", "fp"))).alias("o"))
+    heads = order.select("h", F.explode(F.slice("o.fp", F.lit(1), F.size("o") - least)).alias("fp"))
+    met = heads.withColumnRenamed("h", "ha").join(heads.withColumnRenamed("h", "hb"), "fp").select("ha", "hb").distinct()
+    met = met.withColumn("shared", F.size(F.array_intersect("ha", "hb")).cast("bigint")).where(F.col("shared") > least)
+    both = met.join(sets.select(F.col("file_id").alias("a"), F.col("h").alias("ha")), "ha").join(sets.select(F.col("file_id").alias("b"), F.col("h").alias("hb")), "hb").where("a < b")
+    pairs = pairs.select("a", "b", "shared").unionByName(both.select("a", "b", "shared").join(pairs.select("a", "b"), ["a", "b"], "left_anti"))
     sizes = lambda k: n.select(F.col("file_id").alias(k), F.col("n").alias(f"n_{k}"))
     return pairs.join(sizes("a"), "a").join(sizes("b"), "b").where((F.col("shared") > least) & (F.col("n_a") != F.col("n_b"))).select("a", "b", "shared")
 

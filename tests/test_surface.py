@@ -145,3 +145,13 @@ def test_entry(spark):
 
     assert e.entry(spark).count() == 2
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+@pytest.mark.parametrize("hot", [1, 3])
+def test_files_that_share_hot_chunks_only(spark, sf, duck, hot):
+    from leapchunk.operators.relational import file_similarity
+    from leapchunk.queries import turns
+
+    got = sorted(map(tuple, file_similarity(turns(spark, sf), hot=hot).collect()))
+    want = sorted(duck.execute(oracles.ORACLES["file_similarity"]).fetchall())
+    assert want and got == want
