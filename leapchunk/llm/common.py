@@ -28,9 +28,12 @@ def words_of(text: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or one of our own where that is unset."""
-    given = spark.conf.get("spark.checkpoint.dir", None)
-    return given or os.path.join(tempfile.gettempdir(), "leapchunk-shared")
+    """The folder all executors share: spark.checkpoint.dir. Only a local session, as in tests, may leave it unset."""
+    if given := spark.conf.get("spark.checkpoint.dir", None):
+        return given
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return os.path.join(tempfile.gettempdir(), "leapchunk-shared")
 
 
 class Scratch:
@@ -69,17 +72,25 @@ def _clean() -> None:
             remove(spark, path)
 
 
+#: What a cache entry takes beside its characters.
+ENTRY_BYTES = 250
+
+
 class Memo(dict):
-    """A bounded cache of ``make(key)``. It is emptied when full, so its memory has a fixed limit."""
+    """A cache of ``make(key)``, emptied when its entries pass ``most_bytes``; keys over ``longest`` characters are not kept."""
 
-    def __init__(self, make, limit: int = 400_000):
+    def __init__(self, make, most_bytes: int = 120_000_000, longest: int = 64):
         super().__init__()
-        self.make, self.limit = make, limit
+        self.make, self.most_bytes, self.longest, self.held = make, most_bytes, longest, 0
 
     def __missing__(self, key):
-        if len(self) >= self.limit:
-            self.clear()
-        self[key] = out = self.make(key)
+        out = self.make(key)
+        if len(key) <= self.longest:
+            if self.held > self.most_bytes:
+                self.clear()
+                self.held = 0
+            self[key] = out
+            self.held += ENTRY_BYTES + len(key)
         return out
 
 

@@ -22,6 +22,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from functools import cache
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -72,26 +73,32 @@ def fingerprints(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text
 
 
 @cache
-def decoder() -> np.ndarray:
-    """Of every 23-bit word, the number (0 to 4095) of its nearest codeword: a table of 16 MB, whatever the data."""
-    message = np.arange(4096, dtype=np.int64)
-    code = np.zeros(4096, np.int64)
-    for bit in range(12):
-        code ^= np.where(message >> bit & 1, GOLAY << bit, 0)
-    ones = 1 << np.arange(23)
-    errors = [0, *ones]
-    errors += [ones[a] ^ ones[b] for a in range(23) for b in range(a)]
-    errors += [ones[a] ^ ones[b] ^ ones[c] for a in range(23) for b in range(a) for c in range(b)]
-    table = np.full(1 << 23, -1, np.int16)
-    table[(code[:, None] ^ np.array(errors, np.int64)[None, :]).ravel()] = np.repeat(message, len(errors)).astype(np.int16)
-    return table
+def syndromes() -> tuple[np.ndarray, np.ndarray]:
+    """Remainders of x^11 times each 12-bit polynomial by the generator, and of each remainder the one error of at most 3 bits."""
+    rest = np.arange(4096, dtype=np.int32) << 11
+    for bit in range(22, 10, -1):
+        rest ^= np.where(rest >> bit & 1, GOLAY << bit - 11, 0).astype(np.int32)
+    ones = [1 << k for k in range(23)]
+    errors = [0, *ones, *(a ^ b for a, b in combinations(ones, 2)), *(a ^ b ^ c for a, b, c in combinations(ones, 3))]
+    of = np.zeros(2048, np.int32)
+    errors = np.array(errors, np.int32)
+    of[rest[errors >> 11] ^ errors & 2047] = errors
+    return rest, of
+
+
+def nearest_codeword(words: np.ndarray) -> np.ndarray:
+    """Of 23-bit words the number (0 to 4095) of the nearest codeword: its first 12 bits, which determine it."""
+    rest, of = syndromes()
+    words = words.astype(np.int32)
+    return (words ^ of[rest[words >> 11] ^ words & 2047]) >> 11
 
 
 def golay_keys(words: np.ndarray) -> np.ndarray:
     """Keys of 23-bit words, (n, 24), sorted in each row; repeats are -1."""
     near = np.concatenate([[0], 1 << np.arange(23)])
-    keys = np.sort(decoder()[words[:, None] ^ near[None, :]], axis=1)
-    keys[:, 1:][keys[:, 1:] == keys[:, :-1]] = -1
+    keys = np.sort(nearest_codeword(words[:, None] ^ near[None, :]), axis=1)
+    repeats = keys[:, 1:] == keys[:, :-1]
+    keys[:, 1:][repeats] = -1
     return keys
 
 
@@ -114,9 +121,9 @@ def buckets(distinct: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fp = batch.column(0).to_numpy(zero_copy_only=False)
-            for s in range(0, len(fp), 20_000):
-                keys, index = bucket_rows(fp[s : s + 20_000])
-                yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(fp[s : s + 20_000][index])], ["key", "fp"])
+            for s in range(0, len(fp), 4_000):
+                keys, index = bucket_rows(fp[s : s + 4_000])
+                yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(fp[s : s + 4_000][index])], ["key", "fp"])
 
     return distinct.select("fp").mapInArrow(run, "key bigint, fp bigint")
 

@@ -286,8 +286,12 @@ def test_large_groups_of_near_copies_against_all_pairs(spark, monkeypatch, copie
 
 
 def test_golay_code_is_perfect():
-    table = simhash.decoder()
-    assert table.min() == 0 and (np.bincount(table) == 2048).all()
+    counts = sum(np.bincount(simhash.nearest_codeword(np.arange(k << 20, k + 1 << 20)), minlength=4096) for k in range(8))
+    assert len(counts) == 4096 and (counts == 2048).all()
+    words = np.random.default_rng(1).integers(0, 1 << 23, 2000)
+    rest, of = simhash.syndromes()
+    codeword = words ^ of[rest[words >> 11] ^ words & 2047]
+    assert (np.bitwise_count(words ^ codeword) <= 3).all() and not (rest[codeword >> 11] ^ codeword & 2047).any()
     assert (simhash.golay_keys(np.arange(1000)) >= 0).sum(1).max() <= 6
 
 
