@@ -20,7 +20,8 @@ lq AS (SELECT *, is_dup AND coalesce(lag(is_dup) OVER w, false) AS in_lq, is_dup
 lr AS (SELECT *, CASE WHEN is_dup THEN sum(is_head::INT) OVER (PARTITION BY file_id ORDER BY seq) END AS run_id FROM lq)"""
 
 _BYTES = FILES + """,
-b AS (SELECT file_id, n, CAST(i AS BIGINT) AS i, hex(c)[2 * i - 1 : 2 * i] AS x FROM f, unnest(range(1, n + 1)) AS u(i))"""
+hx AS (SELECT file_id, n, regexp_extract_all(hex(c), '..') AS xs FROM f),
+b AS (SELECT file_id, n, generate_subscripts(xs, 1) AS i, unnest(xs) AS x FROM hx)"""
 _W = "OVER (PARTITION BY file_id ORDER BY i)"
 
 
