@@ -17,9 +17,9 @@ anchor form a segment, of less than twice ``window`` words.
 
 The reference is the corpus itself, which grows, so an automaton goes only to the task that holds its anchors and is not
 broadcast to all. An automaton of an anchor with more than ``MOST_SEGMENTS`` distinct segments (the edges of a very common
-passage) would be large: its task counts the digests of the windows in an array instead. An anchor with more than
-``MOST_IN_TASK`` distinct segments would overfill the task: its windows are dealt out by their text and counted by
-aggregation. All three give the same answer.
+passage) would be large: its task counts the digests of the windows in an array instead. An anchor whose distinct segments may
+hold more than ``MOST_IN_TASK`` words would overfill the task: its windows are dealt out by their text and counted by
+aggregation. All three give the same answer. Which windows of a segment repeat is a bit mask of any length, null where all do.
 
 Null and empty texts have no words. Texts shorter than the window lose nothing. Repeated rows are repeated
 passages, also of one id. Whole texts are read. Only id and text are read; ``strip_repeats`` returns all columns.
@@ -42,7 +42,8 @@ from .common import Memo, Scratch
 WINDOW = 35
 GRAM = 8
 MOST_SEGMENTS = 500
-MOST_IN_TASK = 50_000
+#: Words of one anchor's distinct segments that one task takes.
+MOST_IN_TASK = 2_000_000
 #: Words of references in one automaton.
 SHARD_WORDS = 20_000
 
@@ -51,9 +52,9 @@ class Anchors:
     """Words and window anchors of texts."""
 
     def __init__(self, window: int = WINDOW, gram: int = GRAM):
-        self.window, self.gram = window, gram
-        self.word_hash = Memo(lambda w: xxhash.xxh64_intdigest(w, 7), 300_000)
-        self.weights = [np.uint64(0x9E3779B97F4A7C15 * (2 * k + 3) & ((1 << 64) - 1) | 1) for k in range(gram)]
+        self.window, self.gram = window, min(gram, max(1, window // 2))
+        self.word_hash = Memo(lambda w: xxhash.xxh64_intdigest(w, 7))
+        self.weights = [np.uint64(0x9E3779B97F4A7C15 * (2 * k + 3) & ((1 << 64) - 1) | 1) for k in range(self.gram)]
 
     def words(self, text: str | None) -> list[bytes]:
         return (text or "").encode().split()
@@ -145,11 +146,15 @@ class SuffixAutomaton:
         return out
 
 
-def _bits(starts: list[int]) -> int:
-    return sum(1 << s for s in starts)
+def mask_of(starts: list[int]) -> bytes:
+    """Bit k, lowest first, tells of window k; none set is empty."""
+    bits = 0
+    for s in starts:
+        bits |= 1 << s
+    return bits.to_bytes((bits.bit_length() + 7) // 8, "little")
 
 
-def counted_windows(segments: list[tuple], window: int) -> list[int]:
+def counted_windows(segments: list[tuple], window: int) -> list[bytes]:
     """Masks as the automaton gives them, by counting 64-bit digests of windows; for many segments of one anchor."""
     digests = [[xxhash.xxh3_64_intdigest(b" ".join(body[s : s + window])) for s in range(len(body) - window + 1)] for _, _, _, body in segments]
     size = [len(d) for d in digests]
@@ -157,7 +162,7 @@ def counted_windows(segments: list[tuple], window: int) -> list[int]:
     _, which = np.unique(flat, return_inverse=True)
     times = np.bincount(which, weights=np.repeat([x[2] for x in segments], size))
     often, ends = (times[which] > 1).tolist(), np.cumsum(size).tolist()
-    return [_bits([s for s, o in enumerate(often[e - k : e]) if o]) for e, k in zip(ends, size)]
+    return [mask_of([s for s, o in enumerate(often[e - k : e]) if o]) for e, k in zip(ends, size)]
 
 
 def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gram: int = GRAM, most_segments: int = MOST_SEGMENTS, most_in_task: int = MOST_IN_TASK) -> DataFrame:
@@ -204,7 +209,7 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
     sizes = kept.groupBy("anchor").agg(F.count("*").alias("distinct"), F.min("n").alias("least"))
     segments = kept.join(sizes, "anchor")
     # all segments of the anchor were met twice or more as a whole: every window repeats
-    plain = segments.where("least > 1").select("anchor", "digest", F.lit(-1).cast("bigint").alias("mask"))
+    plain = segments.where("least > 1").select("anchor", "digest", F.lit(None).cast("binary").alias("mask"))
     looked = segments.where("least = 1")
 
     def match(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -219,8 +224,8 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
                 for _, _, n, body in held:
                     automaton.add(body, n)
                 automaton.finish()
-                masks = [-1 if n > 1 else _bits(automaton.repeated(body, window)) for _, _, n, body in held]
-            return pa.RecordBatch.from_arrays([pa.array([x[0] for x in held], pa.int64()), pa.array([x[1] for x in held], pa.binary()), pa.array(masks, pa.int64())], ["anchor", "digest", "mask"])
+                masks = [None if n > 1 else mask_of(automaton.repeated(body, window)) for _, _, n, body in held]
+            return pa.RecordBatch.from_arrays([pa.array([x[0] for x in held], pa.int64()), pa.array([x[1] for x in held], pa.binary()), pa.array(masks, pa.binary())], ["anchor", "digest", "mask"])
 
         for batch in batches:
             for anchor, digest, n, body, large in zip(*(batch.column(k).to_pylist() for k in range(5))):
@@ -233,9 +238,10 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
         if held:
             yield flush()
 
-    few = looked.where(F.col("distinct") <= most_in_task).select("anchor", "digest", "n", "body", "distinct")
+    most = most_in_task // (2 * window)
+    few = looked.where(F.col("distinct") <= most).select("anchor", "digest", "n", "body", "distinct")
     few = few.repartition("anchor").sortWithinPartitions("distinct", "anchor")
-    by_automaton = few.mapInArrow(match, "anchor bigint, digest binary, mask bigint")
+    by_automaton = few.mapInArrow(match, "anchor bigint, digest binary, mask binary")
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -247,17 +253,23 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gr
                         col.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.binary()))], ["anchor", "digest", "n", "s", "content"])
 
-    many = looked.where(F.col("distinct") > most_in_task).select("anchor", "digest", "n", "body").mapInArrow(windows, "anchor bigint, digest binary, n bigint, s int, content binary")
+    many = looked.where(F.col("distinct") > most).select("anchor", "digest", "n", "body").mapInArrow(windows, "anchor bigint, digest binary, n bigint, s int, content binary")
     often = many.groupBy("content").agg(F.sum("n").alias("times")).where("times > 1")
-    by_content = many.join(often, "content").groupBy("anchor", "digest").agg(F.expr("bit_or(shiftleft(1L, s))").alias("mask"))
-    masks = scratch.keep(plain.unionByName(by_automaton).unionByName(by_content).where("mask != 0"))
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(map(mask_of, batch.column(2).to_pylist()), pa.binary())], ["anchor", "digest", "mask"])
+
+    # a segment has fewer windows than ``window``
+    by_content = many.join(often, "content").groupBy("anchor", "digest").agg(F.collect_set("s").alias("starts")).mapInArrow(pack, "anchor bigint, digest binary, mask binary")
+    masks = scratch.keep(plain.unionByName(by_automaton).unionByName(by_content).where("mask IS NULL OR octet_length(mask) > 0"))
     scratch.drop(kept)
     found = places.select("row", "start", "anchor", "digest").join(masks, ["anchor", "digest"])
     return found.groupBy("row").agg(F.collect_list(F.struct("start", "mask")).alias("marks"))
 
 
-def covered(n_words: int, marks: list[tuple[int, int]], anchors: Anchors, words: list[bytes]) -> np.ndarray:
-    """Which words repeated windows cover."""
+def covered(n_words: int, marks: list[tuple[int, bytes | None]], anchors: Anchors, words: list[bytes]) -> np.ndarray:
+    """Which words repeated windows cover. marks: (first window of a segment, mask)."""
     n = max(0, n_words - anchors.window + 1)
     if not marks or not n:
         return np.zeros(n_words, bool)
@@ -265,8 +277,14 @@ def covered(n_words: int, marks: list[tuple[int, int]], anchors: Anchors, words:
     length = dict(zip(first.tolist(), runs.tolist()))
     steps = np.zeros(n_words + 1, np.int64)
     for start, mask in marks:
+        if mask is None:
+            # consecutive windows cover one span
+            steps[start] += 1
+            steps[start + length.get(start, 0) + anchors.window - 1] -= 1
+            continue
+        bits = int.from_bytes(mask, "little")
         for s in range(length.get(start, 0)):
-            if mask >> s & 1:
+            if bits >> s & 1:
                 steps[start + s] += 1
                 steps[start + s + anchors.window] -= 1
     return np.cumsum(steps[:-1]) > 0
