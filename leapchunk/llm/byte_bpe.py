@@ -8,7 +8,7 @@ logarithmic time.
 
 Many short pieces are merged at once: the trees of all pieces of a length class are the rows of one
 array and every step does one merge in each row. Long pieces get a tree of their own. Each
-distinct chunk (a word with its space) is encoded once a cache's life.
+distinct chunk (a word with its space) of up to 64 characters is encoded once a cache's life; the cache is bounded by bytes.
 
 Nulls are empty texts: 0 tokens and the digests of nothing. Any text is encoded whole; there are no
 special tokens, whatever strings the text holds.
@@ -27,12 +27,14 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import places_of_none
+from .common import ENTRY_BYTES, places_of_none
 
 #: Above every rank.
 NONE = np.int64(1 << 40)
 #: Pieces of more bytes than this are merged one by one.
 BATCHED = 64
+#: Chunks of more characters are not kept in the cache.
+LONGEST = 64
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -41,7 +43,7 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class SegmentTreeBpe:
-    def __init__(self, ranks: dict[bytes, int], pattern: str, cache_size: int = 500_000):
+    def __init__(self, ranks: dict[bytes, int], pattern: str, cache_bytes: int = 200_000_000):
         self.ranks, self.pattern = ranks, regex.compile(pattern)
         self.tokens = {i: b for b, i in ranks.items()}
         self.byte_ids = np.array([ranks[bytes([i])] for i in range(256)], np.int64)
@@ -55,7 +57,7 @@ class SegmentTreeBpe:
         self.keys = np.fromiter(sorted(pairs), np.int64, len(pairs))
         self.values = np.array([pairs[int(k)] for k in self.keys], np.int64)
         self.cache: dict[str, tuple[str, int, bytes]] = {}
-        self.cache_size = cache_size
+        self.cache_bytes, self.held = cache_bytes, 0
         self.parts = regex.compile(r"(?<=\S)(?= )")
 
     # -- merging -------------------------------------------------------------------------------
@@ -175,15 +177,19 @@ class SegmentTreeBpe:
             return []
         return self.parts.split(text)
 
-    def learn(self, chunks: set[str]) -> None:
-        """Puts chunks into the cache: (ids as text, their number, decoded bytes)."""
-        chunks = list(chunks)
+    def learn(self, chunks: set[str]) -> dict[str, tuple[str, int, bytes]]:
+        """(ids as text, their number, decoded bytes) of each chunk; those that are not long go into the cache."""
+        chunks, out = list(chunks), {}
         split = [self.pattern.findall(c) for c in chunks]
         pieces = list({p for s in split for p in s})
         ids = dict(zip(pieces, self.merge([p.encode() for p in pieces])))
         for c, s in zip(chunks, split):
             own = [i for p in s for i in ids[p]]
-            self.cache[c] = (",".join(map(str, own)), len(own), b"".join(map(self.tokens.__getitem__, own)))
+            out[c] = (",".join(map(str, own)), len(own), b"".join(map(self.tokens.__getitem__, own)))
+        short = {c: v for c, v in out.items() if len(c) <= LONGEST}
+        self.cache.update(short)
+        self.held += sum(map(len, short)) + sum(2 * len(v[0]) for v in short.values()) + ENTRY_BYTES * len(short)
+        return out
 
     def encode(self, text: str) -> list[int]:
         return [i for ids in self.merge([p.encode() for p in self.pattern.findall(text)]) for i in ids]
@@ -200,14 +206,15 @@ class SegmentTreeBpe:
         try:
             for s in range(0, len(texts), 512):
                 split = [self.chunks(t) for t in texts[s : s + 512]]
-                if len(self.cache) > self.cache_size:
+                if self.held > self.cache_bytes:
                     self.cache.clear()
+                    self.held = 0
                 got = [list(map(self.cache.get, cs)) for cs in split]
                 gaps = [places_of_none(g) for g in got]
-                self.learn({cs[k] for cs, at in zip(split, gaps) for k in at})
+                new = self.learn({cs[k] for cs, at in zip(split, gaps) for k in at})
                 for cs, g, at in zip(split, got, gaps):
                     for k in at:
-                        g[k] = self.cache[cs[k]]
+                        g[k] = new[cs[k]]
                     ids, n, raw = zip(*g) if g else ((), (), ())
                     out[0].append(sum(n))
                     out[1].append(hashlib.sha256(",".join(ids).encode()).hexdigest())

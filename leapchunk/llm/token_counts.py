@@ -5,7 +5,7 @@ start. So no merge reaches over the start of a run of space marks that follows a
 character, and a text can be counted word by word. Offline, once a worker, every piece that
 starts with a mark is encoded alone: those that come back as themselves are *whole*. A word
 that equals a whole piece counts one, without any merging; only the rest is merged by the
-library, and each distinct word once a cache's life.
+library, and each distinct word of up to 64 characters once a cache's life; the cache is bounded by bytes.
 
 Nulls count as empty texts: 0 bytes, 0 tokens. Texts of any length are counted whole. Repeated
 rows are counted row by row. Columns other than the two named are not read.
@@ -28,7 +28,7 @@ MARK = "▁"
 class WholeTokenCounter:
     """Counts tokens as the sentencepiece library would, for models that pass ``proved``."""
 
-    def __init__(self, model_path: str, cache_size: int = 400_000):
+    def __init__(self, model_path: str, cache_bytes: int = 100_000_000):
         import sentencepiece
 
         self.sp = sentencepiece.SentencePieceProcessor(model_file=model_path)
@@ -39,7 +39,7 @@ class WholeTokenCounter:
         coded = self.sp.encode([p[1:] for p in lone], num_threads=1)
         #: Words (without their space) whose piece encodes alone as one token.
         self.whole = frozenset(p[1:] for p, ids in zip(lone, coded) if len(ids) == 1 and self.sp.id_to_piece(ids[0]) == p)
-        self.cache = Memo(self._count_word, cache_size)
+        self.cache = Memo(self._count_word, cache_bytes)
 
     def proved(self, pieces: list[str]) -> bool:
         """True if no piece has a mark after another character, and the library keeps spaces and adds one in front."""

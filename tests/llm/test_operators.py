@@ -60,19 +60,69 @@ def test_merkle_next_document_and_edits(spark):
     assert rows[len(texts) - 2].near_edited > 0.2 > rows[len(texts) - 2].near_next
 
 
-def test_merkle_blocks_with_gaps_and_repeats(spark):
-    ids = [0, 1, 5, 5, 900, 901, 902, 50_000, 50_001]
-    rows = [(i, f"text {k} of the table", "en", "s", 1) for k, i in enumerate(ids)]
-    got = {(r.doc_id, r.text): r.next_text for r in merkle.with_next(spark.createDataFrame(rows, DOCS), block_rows=2).collect()}
-    assert got == {(i, t): rows[(k + 1) % len(rows)][1] for k, (i, t, *_) in enumerate(rows)}
+def next_texts(rows):
+    """(id, text) and the next row's text, in the order of (id, digest); null ids come first."""
+    order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, hashlib.md5((r[1] or "").encode()).hexdigest()))
+    return sorted((i or 0, t or "", order[(k + 1) % len(order)][1] or "") for k, (i, t) in enumerate(order))
+
+
+@pytest.mark.parametrize("most", [16_384, 5])
+@pytest.mark.parametrize("ids", [[0, 1, 5, 5, 900, 901, 902, 50_000, 50_001], [*range(300), 10**15], [7] * 120 + [None] * 80 + [*range(0, 60, 2)], [3]])
+def test_merkle_blocks_with_gaps_and_repeats(spark, ids, most):
+    rows = [(i, f"text {k} of the table") for k, i in enumerate(ids)]
+    got = merkle.with_next(spark.createDataFrame(rows, "doc_id bigint, text string"), block_rows=2, most_blocks=most)
+    assert sorted((r.doc_id or 0, r.text, r.next_text) for r in got.collect()) == next_texts(rows)
+
+
+def test_merkle_blocks_stay_small_beside_an_outlier(spark):
+    d = spark.createDataFrame([(i, "t") for i in [*range(2000), 10**15]], "doc_id bigint, text string")
+    cuts = d.agg(F.percentile_approx("doc_id", [k / 20 for k in range(1, 20)], 400)).first()[0]
+    sizes = d.groupBy(merkle.Blocks(cuts).of(F.col("doc_id"), F.lit(""))).count().collect()
+    assert max(r["count"] for r in sizes) < 250
+
+
+def plain_tree(text):
+    """{section: {paragraph: leaves}} of a text, without Spark."""
+    md5 = lambda x: hashlib.md5(x.encode()).hexdigest()
+    sections, now = [], []
+    paragraphs = (text or "").split("\n")
+    for k, p in enumerate(paragraphs):
+        now.append((md5(p), [md5(x)[:12] for x in re.findall(r"[^.!?]{1,96}[.!?]*|[.!?]+", p)]))
+        if md5(p)[0] in "01" or k == len(paragraphs) - 1:
+            sections.append(tuple((d, tuple(x)) for d, x in now))
+            now = []
+    return sections
+
+
+def plain_likeness(a, b):
+    """Share of equal leaves found on the way down, with sets."""
+    if (a or "") == (b or ""):
+        return 1.0
+    sa, sb = set(plain_tree(a)), set(plain_tree(b))
+    pa, pb = ({p for s in x - y for p in s} for x, y in ((sa, sb), (sb, sa)))
+    la, lb = ({leaf for p in x - y for leaf in p[1]} for x, y in ((pa, pb), (pb, pa)))
+    whole = sum(len(p[1]) for s in sa & sb for p in s) + sum(len(p[1]) for p in pa & pb)
+    return (whole + len(la & lb)) / (whole + len(la | lb)) if whole + len(la | lb) else 0.0
+
+
+def test_merkle_likeness_descends_the_tree(spark):
+    lines = [f"Paragraph {k} begins here. It goes on, and ends {k % 7}." for k in range(60)]
+    a = "\n".join(lines)
+    texts = [a, a.replace("Paragraph 31", "Another 31"), "\n".join([*lines[:20], "Put in between.", *lines[20:]]), "\n".join(lines[::-1]), *ODD, prose(300, 1)]
+    rows = [r.near_next for r in sorted(merkle.edited_fingerprints(frame(spark, texts)).collect(), key=lambda r: r.doc_id)]
+    assert rows == pytest.approx([plain_likeness(t, texts[(i + 1) % len(texts)]) for i, t in enumerate(texts)])
+    assert rows[0] > 0.95 and rows[1] > 0.9
 
 
 def test_merkle_locates_edits(spark):
-    a = "\n".join(f"paragraph {k}. It goes on." for k in range(40))
-    b = a.replace("paragraph 21.", "another 21.")
+    lines = [f"paragraph {k}. It goes on." for k in range(40)]
+    a = "\n".join(lines)
     trees = lambda t: merkle.fingerprint(spark.createDataFrame([(1, t), (2, "same")], "doc_id bigint, text string"))
-    out = merkle.branch_diff(trees(a), trees(b)).collect()
-    assert [(r.doc_id, r.changed_sections, r.changed_paragraphs) for r in out] == [(1, [2], [21])]
+    diff = lambda b: [(r.doc_id, r.removed, r.added) for r in merkle.branch_diff(trees(a), trees(b)).collect()]
+    assert diff(a.replace("paragraph 21.", "another 21.")) == [(1, [21], [21])]
+    # an inserted paragraph marks itself, not those after it
+    assert diff("\n".join([*lines[:13], "new one.", *lines[13:]])) == [(1, [], [13])]
+    assert diff("\n".join(lines[:5] + lines[6:])) == [(1, [5], [])] and diff(a) == []
     assert merkle.fingerprint(empty(spark)).count() == 0 and merkle.edited_fingerprints(empty(spark)).count() == 0
 
 
@@ -149,10 +199,41 @@ def test_packing_is_gapless_and_certified(spark):
         ids = np.array([*tok.encode(t or "", add_special_tokens=False).ids, 1], "<u4")
         assert sorted(got[i]) == [(k, s, len(ids[s : s + 256]), zlib.crc32(ids[s : s + 256].tobytes())) for k, s in enumerate(range(0, len(ids), 256))]
     lengths = np.array([r.length for r in packed])
-    assert packing.lower_bound(lengths, 256) <= len(by) <= packing.lower_bound(lengths, 256) + 2
+    assert packing.lower_bound(lengths, 256) <= len(by) <= packing.lower_bound(lengths, 256) + 3
     assert packing.pack(packing.pieces_of(empty(spark), path)).count() == 0
 
 
+def test_partitions_without_certificate_exchange(spark):
+    r = random.Random(3)
+    lengths = [r.choice([*range(8, 30), 40, 51, 62]) for _ in range(3000)]
+    for ids in ([*range(3000)], [None] * 3000):  # whatever the ids are, pieces spread
+        d = spark.createDataFrame([(i, 0, n) for i, n in zip(ids, lengths)], "other_id bigint, piece int, length bigint")
+        rows = packing.pack(d, capacity=100, per_partition=50).collect()
+        fill = collections.Counter()
+        for x in rows:
+            fill[x.sequence_id] += x.length
+        assert sorted(x.length for x in rows) == sorted(lengths) and max(fill.values()) <= 100
+        assert max(x["round"] for x in rows) > 0 and {x["round"] for x in rows} >= {0}
+        # what closed in the first round is a certified partition or a full bin
+        assert all(x.bins == x.bound or fill[x.sequence_id] >= 99 for x in rows if x["round"] == 0)
+        once = packing.best_fit_decreasing(np.array(lengths), 100)[2]
+        assert packing.lower_bound(np.array(lengths), 100) <= len(fill) <= 1.02 * once
+
+
+def test_long_words_are_not_cached():
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    t = packing.ChunkTokenizer(path, cache_bytes=20_000)
+    long = "漢字" * 500
+    for k in range(50):
+        x = f"{long}{k} word{k} {'ab' * 60}{k}"
+        assert t.encode_batch([x])[0] == np.array(t.tok.encode(x, add_special_tokens=False).ids, "<u4").tobytes()
+        assert max(map(len, t.cache)) <= packing.LONGEST and t.held < 60_000
+    e = byte_bpe.SegmentTreeBpe(byte_bpe.read_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")), _tokenizer_assets.PATTERN, cache_bytes=20_000)
+    for k in range(50):
+        e.digests([f"{long}{k} word{k}"])
+        assert all(len(c) <= byte_bpe.LONGEST for c in e.cache) and e.held < 40_000
+
+
 def test_lower_bound_and_best_fit():
     assert packing.lower_bound(np.array([6, 6, 6]), 10) == 3  # sizes alone would allow two
     assert packing.lower_bound(np.array([4, 4, 4]), 10) == 2
@@ -404,7 +485,61 @@ def test_html_odd_pages(spark):
     rows = {r.page_id: r for r in html_text.extract_pages(d).collect()}
     assert [rows[i].text for i in range(5)] == ["", "", "", "cut off", "plain text only"]
     assert rows[7].text == html.unescape("a &am b &amp c é A") and all(r.n_chars == len(r.text) for r in rows.values())
-    assert html_text.surge_and_dive([0, 0, 0, 50, 60, 0, 70, 0, 0, 0, 5]) == (3, 7)
+    assert html_text.surge_and_dive([0, 0, 0, 50, 60, 0, 70, 0, 0, 0, 5], 20) == [(3, 7)]
+    assert html_text.surge_and_dive([9, 9, 500, 9, 9, 9, 600, 9, 9], 100, 100) == [(2, 3), (6, 7)]
+    assert html_text.extract("<article><p>one</p></article><p>aside, unmarked</p><article><p>two</p></article>") == "one\ntwo"
+
+
+def test_broken_markup_takes_linear_time():
+    import time
+
+    for page in ("<p>text<a " + "\"" * 10_000, "<a " * 30_000, "<a href=\"" * 10_000, "<!--" * 30_000, "<![CDATA[" * 10_000, "<a ='" * 10_001, "</" * 30_000, "<p>a" * 20_000, "< " * 50_000, "<x" + " class" * 20_000 + ">y"):
+        t = time.perf_counter()
+        html_text.extract(page)
+        assert time.perf_counter() - t < 5, page[:12]
+    assert html_text.extract("<p>text<a " + "\"" * 999) == "text" and html_text.extract("<p>1 < 2 and 3 <4</p>") == "1 < 2 and 3 <4"
+
+
+def plain_stretches(weights, surge, dive, window=3):
+    """Every block on its own: lines over the dive that a chain of blocks over it ties to a block over the surge."""
+    sums = [sum(weights[k : k + window]) for k in range(len(weights))]
+    out = []
+    for k, w in enumerate(weights):
+        if not any(x > dive for x in sums[k : k + 1]):
+            continue
+        a = k
+        while a and sums[a - 1] > dive:
+            a -= 1
+        b = k
+        while b + 1 < len(sums) and sums[b + 1] > dive:
+            b += 1
+        heavy = [j for j in range(a, b + 1) if weights[j] > dive]
+        if max(sums[a : b + 1]) > surge and heavy and heavy[0] <= k <= heavy[-1]:
+            out.append(k)
+    return out
+
+
+def test_line_blocks_against_brute_force():
+    r = random.Random(8)
+    for _ in range(500):
+        weights = [r.choice([0, 0, 0, 3, 30, 200]) for _ in range(r.randint(0, 30))]
+        surge, dive = r.choice([(50, 0), (220, 0), (40, 40)])
+        got = [k for a, b in html_text.surge_and_dive(weights, surge, dive) for k in range(a, b)]
+        assert got == plain_stretches(weights, surge, dive)
+
+
+@pytest.mark.parametrize("marks", [True, False])
+def test_made_up_pages(marks):
+    """Pages put together from furniture and an article whose lines are known."""
+    r = random.Random(9)
+    for n in range(200):
+        words = lambda a, b: " ".join(r.choice(WORDS) for _ in range(r.randint(a, b)))
+        lines = [words(4, 60) for _ in range(r.randint(1, 12))]
+        furniture = ['<nav><ul><li><a href="#">%s</a></li></ul></nav>', '<aside class="x"><p>%s</p></aside>', '<div class="cookie-notice">%s</div>', '<div id="comments"><p>%s</p></div>', "<footer>%s</footer>", "<script>%s</script>", "<form><p>%s</p></form>", "<!-- %s -->"]
+        some = lambda: "".join(r.choice(furniture) % words(1, 40) for _ in range(r.randint(0, 4)))
+        body = "".join(r.choice(["<p>%s</p>", "<p>%s", "<h2>%s</h2>", "<div>%s</div>", "<ul><li>%s</ul>"]) % x + (some() if r.random() < 0.2 else "") for x in lines)
+        page = f"<html><head><title>t</title></head><body>{some()}{'<article>' if marks else '<section>'}{body}{'</article>' if marks else '</section>'}{some()}</body></html>"
+        assert html_text.extract(page) == "\n".join(lines), n
 
 
 # -- 8 ------------------------------------------------------------------------------------------------
@@ -433,7 +568,7 @@ def shared_passages(seed):
     return [*out, out[0], out[0], *ODD]
 
 
-@pytest.mark.parametrize("most", [(500, 50_000), (2, 50_000), (2, 3)])
+@pytest.mark.parametrize("most", [(500, 2_000_000), (2, 2_000_000), (2, 210)])
 def test_removal_against_all_windows(spark, monkeypatch, most):
     monkeypatch.setattr(substring_dedup, "MOST_SEGMENTS", most[0])
     given = substring_dedup.repeated_windows
@@ -443,6 +578,17 @@ def test_removal_against_all_windows(spark, monkeypatch, most):
     assert [(rows[i].n_words, rows[i].n_removed, rows[i].kept_sha256) for i in range(len(texts))] == plain_removal(texts, 35)
 
 
+@pytest.mark.parametrize("window", [1, 5, 100, 500])
+@pytest.mark.parametrize("most", [2_000_000, 3])
+def test_removal_with_other_windows(spark, monkeypatch, window, most):
+    given = substring_dedup.repeated_windows
+    monkeypatch.setattr(substring_dedup, "repeated_windows", lambda d, s, w, g: given(d, s, w, g, 500, most))
+    long = prose(1300, 77)
+    texts = [*shared_passages(3)[:12], long, "x y " + long + " z", prose(300, 78) + " " + long[:7000], prose(700, 79), None]
+    rows = {r.doc_id: r for r in substring_dedup.removal_digests(frame(spark, texts), window=window).collect()}
+    assert [(rows[i].n_words, rows[i].n_removed, rows[i].kept_sha256) for i in range(len(texts))] == plain_removal(texts, window)
+
+
 def test_suffix_automaton_counts_places():
     r = random.Random(2)
     for _ in range(50):
