@@ -33,7 +33,7 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     from leapchunk import _tokenizer_assets
 
     # workers keep their caches while other stages run, so this one is kept small
-    return packing.pack(packing.pieces_of(docs, _tokenizer_assets.path("word_bpe_49k.json"), cache_size=200_000))
+    return packing.pack(packing.pieces_of(docs, _tokenizer_assets.path("word_bpe_49k.json"), cache_bytes=60_000_000))
 
 
 STAGES = [("quality rules", rules), ("quality classifier", classifier), ("near dedup", near_dedup), ("substring dedup", substrings), ("best-fit packing", pack)]
