@@ -33,7 +33,7 @@ RULES = (
     ("repeated_windows", "n_repeat_words", "n_words", 50, "above"),
     ("symbols", "n_symbols", "n_words", 20, "above"),
     ("duplicate_lines", "n_dup_lines", "n_lines", 50, "above"),
-    ("few_stop_words", "n_stop_words", "", 2, "below"),
+    ("few_stop_words", "n_stop_words", "n_words", 3, "below"),
     ("upper_case", "n_upper", "word_chars", 60, "above"),
     ("short_words", "word_chars", "n_words", 200, "below"),
     ("long_words", "word_chars", "n_words", 1800, "above"),
