@@ -1,7 +1,7 @@
 """Operator 6: quality by perplexity under an interpolated modified Kneser-Ney model.
 
 The model is trained on trusted text (rows labelled good and not toxic), all of it. Its units are
-characters, its order is four: the number of distinct n-grams stays far below that of words, so that each
+characters (UTF-16 units, so that every character counts as itself), its order is four: the number of distinct n-grams stays far below that of words, so that each
 batch of documents asks for each n-gram once and the joins move little, whatever the language. Counts, continuation
 counts, discounts and interpolated probabilities are DataFrame aggregations and joins, sharded by n-gram; neither the
 counts nor the model ever come to the driver (it sees four counts of counts for each order).
@@ -31,22 +31,24 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 ORDER = 4
-START, END = 1, 2
-#: Characters of text in a batch.
-BATCH_CHARS = 16_000_000
+#: The two non-characters of the first plane mark start and end; if a text has them, or a NUL, they count as the replacement character.
+START, END, REPLACEMENT = 0xFFFE, 0xFFFF, 0xFFFD
+#: Characters of text in a batch, and the most tasks that batches are dealt to.
+BATCH_CHARS, MOST_TASKS = 16_000_000, 20_000
 MARGIN = 4.0
 SHORT = 2.0
 
 
-def grams(text: str | None) -> np.ndarray:
-    """Keys of the four-grams of a text: 16 bits for each character, the predicted one lowest.
-
-    Characters from code point 65,000 on share 500 places.
-    """
+def units(text: str | None) -> np.ndarray:
+    """The text's UTF-16 units, white space made one space; never 0, START or END."""
     line = " ".join((text or "").split())
-    cp = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    code = np.where(cp < 65000, cp + 3, 65003 + cp % 500)
-    seq = np.concatenate([np.full(ORDER - 1, START, np.uint64), code, np.array([END], np.uint64)])
+    code = np.frombuffer(line.encode("utf-16-le", "surrogatepass"), "<u2")
+    return np.where((code == 0) | (code >= START), np.uint16(REPLACEMENT), code)
+
+
+def grams(text: str | None) -> np.ndarray:
+    """Keys of the four-grams of a text: 16 bits for each unit, the predicted one lowest."""
+    seq = np.concatenate([np.full(ORDER - 1, START, np.uint64), units(text), np.array([END], np.uint64)]).astype(np.uint64)
     s = np.uint64(16)
     return ((seq[:-3] << s | seq[1:-2]) << s | seq[2:-1]) << s | seq[3:]
 
@@ -187,21 +189,30 @@ def score(docs: DataFrame, model: DataFrame, id_col: str = "doc_id", text_col: s
     types = dict(docs.dtypes)
     chars = docs.agg(F.sum(F.length(text_col))).first()[0] or 0
     n = max(1, -(-chars // BATCH_CHARS))
-    dealt = docs.select(F.pmod(F.xxhash64(id_col, F.length(text_col)), F.lit(n)).alias("batch"), id_col, F.col(text_col).alias("_text"), *carry).repartition(min(n, 4000), "batch")
+    dealt = docs.select(F.pmod(F.xxhash64(id_col, F.length(text_col)), F.lit(n)).alias("batch"), id_col, F.col(text_col).alias("_text"), *carry).repartition(min(n, MOST_TASKS), "batch")
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, Gathering] = {}
+        # batches come one after another, so that one is held at a time
+        now, held = None, Gathering()
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            keys = needed_keys(held.merge()[0]).view(np.int64)
+            for s in range(0, len(keys), 100_000):
+                part = keys[s : s + 100_000]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), now, np.int64)), pa.array(part)], ["batch", "key"])
+
         for batch in batches:
             for b, x in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist()):
+                if b != now:
+                    if now is not None:
+                        yield from flush()
+                    now, held = b, Gathering()
                 four = np.unique(grams(x))
-                held.setdefault(b, Gathering()).add(four, np.zeros(len(four), np.int64))
-        for b, g in held.items():
-            keys = needed_keys(g.merge()[0]).view(np.int64)
-            for s in range(0, len(keys), 100_000):
-                part = keys[s : s + 100_000]
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), b, np.int64)), pa.array(part)], ["batch", "key"])
+                held.add(four, np.zeros(len(four), np.int64))
+        if now is not None:
+            yield from flush()
 
-    asked = dealt.mapInArrow(ask, "batch bigint, key bigint")
+    asked = dealt.sortWithinPartitions("batch").mapInArrow(ask, "batch bigint, key bigint")
     answered = asked.join(model, "key").select("batch", "key", "p", "g")
     schema = ", ".join([f"{c} {types[c]}" for c in (id_col, *carry)] + ["n_units bigint", "perplexity double"])
 
