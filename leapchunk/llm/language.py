@@ -7,8 +7,8 @@ languages is chosen by penalised likelihood: from the likeliest single language,
 largest proportions join while each raises the log-likelihood by more than the penalty. The prediction is the
 language with the largest proportion in the chosen set, the score is that proportion.
 
-The model is fitted on a bounded sample of labelled rows: all of them up to ``SAMPLE_ROWS`` for each
-language, else those with the least hash of (id, text), drawn by a hash threshold; ``SAMPLE_ROWS`` is a
+The model is fitted on a bounded sample of labelled rows: of each language the distinct texts, all up to about ``SAMPLE_ROWS`` of them,
+else those with the least hash, drawn by a hash threshold; copies count once, so that no group of them fills the sample. ``SAMPLE_ROWS`` is a
 parameter. So the table that is broadcast has a fixed bound: ``BUCKETS`` x languages x 4 bytes, and at most
 ``MOST_LANGUAGES`` languages (an error beyond). Every row is predicted, from its whole text.
 
@@ -92,18 +92,19 @@ class MixtureModel:
         return lang, min(1.0, max(0.0, shares[lang]))
 
 
-def train(labelled: DataFrame, sample_rows: int = SAMPLE_ROWS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> MixtureModel:
+def train(labelled: DataFrame, sample_rows: int = SAMPLE_ROWS, text_col: str = "text", lang_col: str = "lang") -> MixtureModel:
     """labelled: rows that may be learnt from. Their counts by language come to the driver as rows of fixed number."""
-    d = labelled.where(F.col(lang_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.xxhash64(id_col).alias("h"))
-    sizes = {r["lang"]: r["count"] for r in d.groupBy("lang").count().limit(MOST_LANGUAGES + 1).collect()}
+    d = labelled.where(F.col(lang_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("h", F.xxhash64("text"))
+    sizes = {r["lang"]: r["n"] for r in d.groupBy("lang").agg(F.approx_count_distinct("h", 0.02).alias("n")).limit(MOST_LANGUAGES + 1).collect()}
     if len(sizes) > MOST_LANGUAGES:
         raise ValueError(f"more than {MOST_LANGUAGES} languages")
     if not sizes:
         return MixtureModel([], np.ones((0, BUCKETS)))
     share = F.lit(0.0)
     for lang, n in sizes.items():
-        share = F.when(F.col("lang") == lang, F.lit(min(1.0, sample_rows / n))).otherwise(share)
-    drawn = d.where((F.shiftrightunsigned("h", 11) / float(1 << 53)) < share).select("lang", "text")
+        share = F.when(F.col("lang") == lang, F.lit(min(1.0, sample_rows / max(1, n)))).otherwise(share)
+    drawn = d.where((F.shiftrightunsigned("h", 11) / float(1 << 53)) < share)
+    drawn = drawn.groupBy("lang", "h").agg(F.any_value("text").alias("text")).select("lang", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
@@ -153,4 +154,5 @@ def mixtures(docs: DataFrame, model: MixtureModel, id_col: str = "doc_id", text_
 
 
 def held_out(key: Column) -> Column:
-    return F.pmod(F.crc32(key.cast("string").cast("binary")), F.lit(4)) == 2
+    """Whether a row is kept from training; a null key is not."""
+    return F.coalesce(F.pmod(F.crc32(key.cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))

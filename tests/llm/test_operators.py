@@ -401,9 +401,15 @@ def test_keep_one_with_null_and_repeated_ids(spark):
 # -- 6 ------------------------------------------------------------------------------------------------
 
 
+def plain_units(t):
+    raw = " ".join((t or "").split()).encode("utf-16-le")
+    own = [int.from_bytes(raw[k : k + 2], "little") for k in range(0, len(raw), 2)]
+    return ["<", "<", "<", *(0xFFFD if c in (0, 0xFFFE, 0xFFFF) else c for c in own), ">"]
+
+
 def plain_model(texts):
     """Interpolated modified Kneser-Ney over characters, with dictionaries."""
-    seqs = [[1, 1, 1, *(ord(c) + 3 for c in " ".join((t or "").split())), 2] for t in texts]
+    seqs = [plain_units(t) for t in texts]
     counts = {4: collections.Counter(tuple(s[i : i + 4]) for s in seqs for i in range(len(s) - 3))}
     for k in (3, 2, 1):
         counts[k] = collections.Counter(g[1:] for g in counts[k + 1])
@@ -435,20 +441,52 @@ def plain_model(texts):
 
 
 def test_perplexity_against_dictionaries(spark):
-    good = [prose(60, k) for k in range(12)]
-    tests = [*good[:2], prose(50, 99), "ZZZ### QQQ", "", None, "é"]
+    good = [prose(60, k) for k in range(12)] + ["rare 🙂 and 🙃 \uffff"]
+    tests = [*good[:2], good[-1], prose(50, 99), "ZZZ### QQQ", "", None, "é", "🙂", "🙃", "\U00020000\U000203e8"]
     scratch = Scratch(spark, "test")
     model = kneser_ney.build_model(spark.createDataFrame([(t,) for t in good], "text string"), scratch)
     rows = {r.doc_id: r for r in kneser_ney.score(frame(spark, tests), model).collect()}
     p = plain_model(good)
     for i, t in enumerate(tests):
-        s = [1, 1, 1, *(ord(c) + 3 for c in " ".join((t or "").split())), 2]
+        s = plain_units(t)
         want = np.exp(-np.mean([np.log(p(tuple(s[k : k + 4]))) for k in range(len(s) - 3)]))
         assert rows[i].perplexity == pytest.approx(want, rel=1e-9), t
     # all probabilities after a context sum to one, the unseen character included
-    seen = {c for t in good for c in t} | {"\x02"}
-    ctx = tuple(ord(c) + 3 for c in "the")
-    assert sum(p((*ctx, 2 if c == "\x02" else ord(c) + 3)) for c in seen) + p((*ctx, 60000)) == pytest.approx(1)
+    seen = {c for t in good for c in plain_units(t)[3:]}
+    ctx = tuple(map(ord, "the"))
+    assert sum(p((*ctx, c)) for c in seen) + p((*ctx, 60000)) == pytest.approx(1)
+
+
+def test_classifier_against_dictionaries(spark, monkeypatch):
+    """Perplexities, thresholds and verdicts of every row, over several batches and languages."""
+    monkeypatch.setattr(kneser_ney, "BATCH_CHARS", 3000)
+    texts = [prose(40 + k % 5, k) for k in range(30)] + [" ".join(random.Random(k).choice(TONGUES["fr"]) for _ in range(40)) for k in range(20)] + ["Q#" * 60, "zz yy " * 30, None, prose(40, 3)]
+    langs = ["en"] * 30 + ["fr"] * 20 + ["en", "fr", "de", None]
+    docs = spark.createDataFrame([(i, t, x) for i, (t, x) in enumerate(zip(texts, langs))], "doc_id bigint, text string, lang string")
+    trusted = [*range(0, 20), *range(30, 42)]
+    labels = spark.createDataFrame([(i, 1, 0) for i in trusted] + [(25, 1, 1), (26, 0, 0)], "doc_id bigint, quality int, toxic int")
+    p = plain_model([texts[i] for i in trusted])
+
+    def perplexity(t):
+        s = plain_units(t)
+        return len(s) - 3, float(np.exp(-np.mean([np.log(p(tuple(s[k : k + 4]))) for k in range(len(s) - 3)])))
+
+    rates = [perplexity(t) for t in texts]
+    limits = {}
+    for lang in ("en", "fr"):
+        own = sorted(rates[i][1] for i in trusted if langs[i] == lang)
+        q50, q90 = (own[max(0, int(np.ceil(q * len(own))) - 1)] for q in (0.5, 0.9))
+        limits[lang] = q90 + kneser_ney.MARGIN * (q90 - q50)
+    for r in kneser_ney.classify(docs, labels).collect():
+        n, want = rates[r.doc_id]
+        assert r.n_units == n and r.perplexity == pytest.approx(want, rel=1e-9)
+        if langs[r.doc_id] not in limits:
+            assert r.threshold is None and r.kept
+        else:
+            assert r.threshold == pytest.approx(limits[langs[r.doc_id]] * np.exp(kneser_ney.SHORT / np.sqrt(n)), rel=1e-9)
+            assert r.kept == (want <= r.threshold)
+    kept = {r.doc_id for r in kneser_ney.keep_good(docs, labels).collect()}
+    assert not {50, 51} & kept and set(trusted) <= kept
 
 
 def test_classifier_rejects_junk_and_keeps_clean(spark):
@@ -662,6 +700,59 @@ def test_languages(spark):
     assert language.identify(empty(spark), model).count() == 0
 
 
+def plain_mixture(text, counts, rounds=language.ROUNDS, penalty=language.PENALTY):
+    """Mixture of languages by expectation-maximisation with lists and dictionaries; counts: language to bucket counts."""
+    langs = sorted(counts)
+    total = {x: sum(counts[x].values()) + 0.05 * language.BUCKETS for x in langs}
+    grams = collections.Counter(language.trigrams(text).tolist())
+    p = {g: [(counts[x][g] + 0.05) / total[x] for x in langs] for g in grams}
+    size = sum(grams.values())
+
+    def fit(some):
+        share = [1 / len(some)] * len(some)
+        for _ in range(rounds):
+            new = [0.0] * len(some)
+            for g, n in grams.items():
+                mix = sum(s * p[g][k] for s, k in zip(share, some))
+                for j, k in enumerate(some):
+                    new[j] += n * share[j] * p[g][k] / mix / size
+            moved = max(abs(a - b) for a, b in zip(share, new))
+            share = new
+            if moved < 1e-3:
+                break
+        return share, sum(n * np.log(sum(s * p[g][k] for s, k in zip(share, some))) for g, n in grams.items())
+
+    chosen = [max(range(len(langs)), key=lambda k: fit([k])[1])]
+    share, value = fit(chosen)
+    every, most = fit(list(range(len(langs))))
+    price = penalty * np.log2(size + 1)
+    if most - value > price:
+        for k in sorted(range(len(langs)), key=lambda k: -every[k]):
+            if k not in chosen and every[k] >= 0.01:
+                s, v = fit([*chosen, k])
+                if v - value > price:
+                    chosen, share, value = [*chosen, k], s, v
+    return {langs[k]: s for k, s in zip(chosen, share)}
+
+
+def test_mixtures_against_plain_lists(spark):
+    r = random.Random(5)
+    rows = [(k, " ".join(r.choice(TONGUES[lang]) for _ in range(50)), lang) for k, lang in enumerate(list(TONGUES) * 15)]
+    copies = [(1000 + k, rows[0][1], "en") for k in range(40)]  # copies count once
+    labelled = spark.createDataFrame(rows + copies, "doc_id bigint, text string, lang string")
+    counts = {x: collections.Counter() for x in TONGUES}
+    for text, lang in {(t, x) for _, t, x in rows}:
+        counts[lang].update(language.trigrams(text).tolist())
+    model = language.train(labelled)
+    for _ in range(40):
+        a, b = r.sample(list(TONGUES), 2)
+        text = " ".join([r.choice(TONGUES[a]) for _ in range(r.randint(1, 80))] + [r.choice(TONGUES[b]) for _ in range(r.randint(0, 80))])
+        want = plain_mixture(text, counts)
+        got = model.proportions(text)
+        assert set(got) == set(want) and all(got[x] == pytest.approx(want[x], abs=2e-3) for x in want)
+        assert model.predict(text)[0] == min(want, key=lambda x: (-want[x], x))
+
+
 def test_language_queries_hold_out(spark, sf):
     got = QUERIES["op10_language_id"](spark, sf).join(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "lang"), "doc_id").toPandas()
     assert (got.held_out == [zlib.crc32(str(i).encode()) % 4 == 2 for i in got.doc_id]).all()
