@@ -73,7 +73,7 @@ def _clean() -> None:
 
 
 #: What a cache entry takes beside its characters.
-ENTRY_BYTES = 250
+ENTRY_BYTES = 200
 
 
 class Memo(dict):

@@ -46,7 +46,7 @@ class ChunkTokenizer:
     tell where each word's ids stop. Other words are encoded one by one.
     """
 
-    def __init__(self, path: str, cache_bytes: int = 250_000_000, word_end: str = "</w>"):
+    def __init__(self, path: str, cache_bytes: int = 320_000_000, word_end: str = "</w>"):
         from tokenizers import Tokenizer
 
         self.tok, self.cache, self.stems = Tokenizer.from_file(path), {}, {}
@@ -121,14 +121,14 @@ class ChunkTokenizer:
 
 
 @cache
-def tokenizer(path: str, cache_bytes: int = 250_000_000) -> ChunkTokenizer:
+def tokenizer(path: str, cache_bytes: int = 320_000_000) -> ChunkTokenizer:
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     return ChunkTokenizer(path, cache_bytes)
 
 
-def pieces_of(docs: DataFrame, path: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, cache_bytes: int = 250_000_000) -> DataFrame:
+def pieces_of(docs: DataFrame, path: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, cache_bytes: int = 320_000_000) -> DataFrame:
     """(id, piece, start, length, ids_crc32[, ids]) of every document, end id included; a narrow stage."""
     schema = f"{id_col} {dict(docs.dtypes)[id_col]}, piece int, start bigint, length bigint, ids_crc32 bigint" + ", ids array<int>" * with_ids
 
