@@ -74,7 +74,7 @@ def cdc_file(content: bytes, p: ChunkParams) -> list[tuple]:
 def leap_file(content: bytes, pool: MutableMapping, p: ChunkParams, hints: HintParams = HintParams(), accept: str = "MT") -> list[tuple]:
     """Chunking that leaps from a duplicate chunk to a remembered end of the next one.
 
-    ``pool`` maps digests (20 bytes) to size lists and is updated as chunks are stored.
+    ``pool`` maps digests (20 bytes) to size lists and, if ``hints.learn``, is updated as chunks are stored.
     """
     data = np.frombuffer(content, np.uint8)
     roll, out, start, n = Roller(data, p), [], 0, len(content)
@@ -118,10 +118,10 @@ def leap_file(content: bytes, pool: MutableMapping, p: ChunkParams, hints: HintP
         if digest is None:
             digest = hashlib.sha1(content[start:end]).digest()
         size, last = end - start, content[end - 1]
-        if before is not None and size >= p.min_size and before in pool:
+        if hints.learn and before is not None and size >= p.min_size and before in pool:
             pool[before].touch(size, last, hints.k)
         known = digest in pool
-        if not known:
+        if not known and hints.learn:
             if len(pool) >= hints.max_entries and isinstance(pool, dict):
                 pool.pop(next(iter(pool)))
             pool[digest] = SizeList()

@@ -1,12 +1,14 @@
 """Window hashes as NumPy kernels.
 
-Both hashes of all positions come by doubling: the hash of a window of 2m bytes is made from those of its halves, so
-that a window of 48 bytes takes six array steps in place of 48. A position is the offset after the window's last byte.
+Hashes come by doubling: the hash of a window of 2m bytes is made from those of its halves, so that a window of 48 bytes takes
+five array steps in place of 48. Long stretches under Rabin, whose steps look up tables, are cut into lanes of equal length instead, whose
+windows roll side by side: each array step takes one byte into every lane and one out. A position is the offset after the window's last byte.
 """
 
 from __future__ import annotations
 
 import hashlib
+from bisect import bisect_left
 from functools import cache
 
 import numpy as np
@@ -48,17 +50,15 @@ def shifted(v: np.ndarray, s: int) -> np.ndarray:
 
 def rabin_hashes(data: np.ndarray) -> np.ndarray:
     """Hash of the 48 bytes up to each index; the first 47 entries see fewer bytes."""
+    # three bytes fit the 31 bits as they are; 48 = 3 * 2 ** 4
     h = data.astype(np.uint32)
-    quarter = None
-    for m in (1, 2, 4, 8, 16):
-        if m == 16:
-            quarter = h
+    h[1:] |= data[:-1].astype(np.uint32) << np.uint32(8)
+    h[2:] |= data[:-2].astype(np.uint32) << np.uint32(16)
+    for m in (3, 6, 12, 24):
         out = h.copy()
         out[m:] ^= shifted(h[:-m] if len(h) > m else h[:0], 8 * m)
         h = out
-    out = h.copy()
-    out[32:] ^= shifted(quarter[:-32] if len(h) > 32 else quarter[:0], 256)
-    return out
+    return h
 
 
 def gear_hashes(data: np.ndarray) -> np.ndarray:
@@ -76,12 +76,54 @@ def passes(h: np.ndarray, p: ChunkParams) -> np.ndarray:
     return h >> np.uint32(31 - p.bits) == 1 if p.hash == "rabin" else h >> np.uint32(32 - p.bits) == 0
 
 
+#: Stretches of at least so many bytes roll in lanes of this many steps.
+LANES_FROM, LANE_STEPS = 1 << 18, 128
+
+
+@cache
+def leaving() -> np.ndarray:
+    """What each byte adds to a Rabin hash 48 bytes later."""
+    return times_x(np.arange(256, dtype=np.int64), 8 * 48).astype(np.uint32)
+
+
+def lane_ends(data: np.ndarray, p: ChunkParams) -> np.ndarray:
+    """Sorted indexes that end a passing Rabin window, for long data; windows at the start see zero bytes before them."""
+    w, n, steps = p.window, len(data), LANE_STEPS
+    lanes = -(-n // steps)
+    padded = np.zeros(w + lanes * steps, np.uint8)
+    padded[w : w + n] = data
+    # row k holds byte k of every lane
+    rows = lambda at, k: np.ascontiguousarray(np.lib.stride_tricks.as_strided(padded[at:], (k, lanes), (1, steps)))
+    h, t, hits = np.zeros(lanes, np.uint32), np.empty(lanes, np.uint32), np.empty((steps, lanes), bool)
+    gone, went, lost, down = leaving(), rows(0, steps), np.empty(lanes, np.uint32), np.uint32(31 - p.bits)
+    low, byte, top, cube = np.uint32((1 << 23) - 1), np.uint32(8), np.uint32(23), np.uint32(3)
+    for full, block in enumerate((rows(0, w), rows(w, steps))):
+        for k, x in enumerate(block):
+            np.right_shift(h, top, out=t)
+            np.bitwise_and(h, low, out=h)
+            np.left_shift(h, byte, out=h)
+            np.bitwise_xor(h, x, out=h)
+            # the bits that overflow, times x^31 = x^3 + 1
+            np.bitwise_xor(h, t, out=h)
+            np.left_shift(t, cube, out=t)
+            np.bitwise_xor(h, t, out=h)
+            if full:
+                np.bitwise_xor(h, gone.take(went[k], out=lost, mode="wrap"), out=h)
+                np.right_shift(h, down, out=t)
+                np.equal(t, 1, out=hits[k])
+    k, lane = np.divmod(np.flatnonzero(hits), lanes)
+    at = np.sort(lane * steps + k)
+    return at[at < n]
+
+
 def positions(data: np.ndarray, p: ChunkParams) -> np.ndarray:
     """Sorted candidate boundaries (offset after the window) of whole windows."""
     if len(data) < p.effective_window:
         return np.zeros(0, np.int64)
-    h = rabin_hashes(data) if p.hash == "rabin" else gear_hashes(data)
-    at = np.flatnonzero(passes(h, p)) + 1
+    if p.hash == "rabin" and len(data) >= LANES_FROM:
+        at = lane_ends(data, p) + 1
+    else:
+        at = np.flatnonzero(passes(rabin_hashes(data) if p.hash == "rabin" else gear_hashes(data), p)) + 1
     return at[at >= p.effective_window]
 
 
@@ -99,40 +141,56 @@ def window_passes(data: np.ndarray, end: int, p: ChunkParams) -> bool:
     w = p.effective_window
     if end < w:
         return False
-    parts = window_tables(p.hash)[np.arange(w), data[end - w : end]]
-    h = np.bitwise_xor.reduce(parts) if p.hash == "rabin" else parts.sum(dtype=np.uint32)
-    return bool(passes(np.uint32(h), p))
+    flat, places = flat_tables(p.hash)
+    parts = flat.take(places + data[end - w : end])
+    h = int(np.bitwise_xor.reduce(parts)) if p.hash == "rabin" else int(parts.sum(dtype=np.uint32))
+    return h >> 31 - p.bits == 1 if p.hash == "rabin" else h >> 32 - p.bits == 0
+
+
+@cache
+def flat_tables(name: str) -> tuple[np.ndarray, np.ndarray]:
+    t = window_tables(name)
+    return t.reshape(-1), np.arange(len(t), dtype=np.intp) * 256
 
 
 class Roller:
-    """Candidate boundaries of one file, hashed block by block and only where the window really rolls."""
+    """Candidate boundaries of one file, hashed only where the window really rolls.
+
+    A first roll hashes what the chunk may span; rolls that follow one another hash ever longer stretches ahead, up to ``MOST_AHEAD``
+    bytes, so that a file that is rolled throughout is hashed in long stretches and one that is leapt through only near its misses.
+    """
+
+    MOST_AHEAD = {"rabin": 1 << 20, "gear": 1 << 16}
 
     def __init__(self, data: np.ndarray, p: ChunkParams):
-        self.data, self.p, self.block = data, p, max(8192, 4 * p.max_size)
-        self.found: dict[int, list[int]] = {}
-
-    def _block(self, b: int) -> list[int]:
-        got = self.found.get(b)
-        if got is None:
-            w = self.p.effective_window
-            lo, hi = b * self.block, min(len(self.data), (b + 1) * self.block)
-            # positions lo < end <= hi, each with its whole window
-            start = max(0, lo - w + 1)
-            at = positions(self.data[start:hi], self.p) + start
-            got = self.found[b] = at[at > lo].tolist()
-        return got
+        self.data, self.p = data, p
+        #: offsets lo < end <= hi are known
+        self.lo = self.hi = 0
+        self.at: list[int] = []
+        self.ahead = p.max_size
+
+    def _know(self, first: int, last: int) -> None:
+        """Makes the candidates from ``first`` to ``last`` known."""
+        if self.lo < first and last <= self.hi:
+            return
+        w, n = self.p.effective_window, len(self.data)
+        # a roll that begins where the known stretch ends goes on; its next stretch is longer
+        going = self.lo < first <= self.hi + self.p.max_size
+        self.ahead = min(self.MOST_AHEAD[self.p.hash], 4 * self.ahead) if going else self.p.max_size
+        lo = first - 1
+        hi = min(n, max(last, lo + self.ahead))
+        begin = max(0, lo - w + 1)
+        found = positions(self.data[begin:hi], self.p) + begin
+        self.lo, self.hi, self.at = lo, hi, found[found > lo].tolist()
 
     def next_boundary(self, start: int) -> tuple[int, str]:
         """End of the chunk that begins at ``start``, and why it ends there: hash, max or eof."""
-        from bisect import bisect_left
-
         n, p = len(self.data), self.p
         if n - start <= p.min_size:
             return n, "eof"
         first, last = start + p.min_size, min(n, start + p.max_size)
-        for b in range((first - 1) // self.block, (last - 1) // self.block + 1):
-            at = self._block(b)
-            k = bisect_left(at, first)
-            if k < len(at) and at[k] <= last:
-                return at[k], "hash"
+        self._know(first, last)
+        k = bisect_left(self.at, first)
+        if k < len(self.at) and self.at[k] <= last:
+            return self.at[k], "hash"
         return (last, "max") if last == start + p.max_size else (n, "eof")

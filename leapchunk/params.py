@@ -53,13 +53,15 @@ class HintParams:
     """Length of size lists, and options of the acceptance tests.
 
     strict_rwt: a hint passes the window test only by its hash, not because it is the greatest size or ends the file.
-    force_miss: run the test, then reject (the worst case). max_entries: size lists kept in memory for a lineage; the
-    oldest go first, which costs hints but never changes what is stored.
+    force_miss: run the test, then reject (the worst case). learn: whether a file adds to the hints it is chunked with.
+    max_entries: size lists that one run of files keeps in memory; the oldest go first, which costs hints (so FF, MT and RWT may cut
+    elsewhere) but never changes what is stored. A run's bytes are bounded (``leap.RUN_BYTES``), so at the sizes of the presets it is not met.
     """
 
     k: int = 2
     strict_rwt: bool = False
     force_miss: bool = False
+    learn: bool = True
     max_entries: int = 5_000_000
 
     def __post_init__(self):
