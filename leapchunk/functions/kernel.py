@@ -30,12 +30,13 @@ class SizeList:
 class Overlay(MutableMapping):
     """A frozen pool with what one file learns on top; the frozen part is never changed."""
 
-    def __init__(self, frozen: dict[bytes, SizeList]):
+    def __init__(self, frozen: dict[bytes, SizeList] | FrozenPool):
         self.frozen, self.own = frozen, {}
 
     def __getitem__(self, fp):
         got = self.own.get(fp)
         if got is None:
+            # a copy, so that what is learnt here stays here
             got = self.own[fp] = self.frozen[fp].copy()
         return got
 
@@ -56,6 +57,35 @@ class Overlay(MutableMapping):
         return len(self.own) + sum(k not in self.own for k in self.frozen)
 
 
+class FrozenPool:
+    """Digests (their first 16 bytes as two numbers) with their newest sizes and last bytes, as sorted arrays: 16 + 5 k bytes an entry."""
+
+    def __init__(self, hi: np.ndarray, lo: np.ndarray, sizes: np.ndarray, lasts: np.ndarray):
+        order = np.lexsort((lo, hi))
+        self.hi, self.lo, self.sizes, self.lasts = hi[order], lo[order], sizes[order], lasts[order]
+
+    def _at(self, fp: bytes) -> int:
+        hi, lo = int.from_bytes(fp[:8], "big", signed=True), int.from_bytes(fp[8:16], "big", signed=True)
+        k = int(np.searchsorted(self.hi, hi))
+        while k < len(self.hi) and self.hi[k] == hi:
+            if self.lo[k] == lo:
+                return k
+            k += 1
+        return -1
+
+    def __contains__(self, fp: bytes) -> bool:
+        return self._at(fp) >= 0
+
+    def __getitem__(self, fp: bytes) -> SizeList:
+        k = self._at(fp)
+        if k < 0:
+            raise KeyError(fp)
+        return SizeList([(int(s), int(b)) for s, b in zip(self.sizes[k], self.lasts[k]) if s])
+
+    def __len__(self) -> int:
+        return len(self.hi)
+
+
 #: Fields of a chunk as the kernels return them.
 FIELDS = ("seq", "offset", "length", "fp", "last_byte", "cut", "mode", "slot", "rolled", "offered", "window_tests", "marker_tests", "fp_tests", "fp_test_bytes", "listless")
 
@@ -122,7 +152,7 @@ def leap_file(content: bytes, pool: MutableMapping, p: ChunkParams, hints: HintP
             pool[before].touch(size, last, hints.k)
         known = digest in pool
         if not known and hints.learn:
-            if len(pool) >= hints.max_entries and isinstance(pool, dict):
+            if isinstance(pool, dict) and len(pool) >= hints.max_entries:
                 pool.pop(next(iter(pool)))
             pool[digest] = SizeList()
         out.append((len(out), start, size, digest.hex(), last, cut, mode, slot, rolled, offered, windows, markers, prints, print_bytes, listless))

@@ -1,11 +1,13 @@
 """Leap chunking: jump to a remembered end of the next chunk after a duplicate, else roll.
 
-Where the method has one process and one mutable index, here hints belong to a lineage (a sequence of files written
-one after the other):
+Where the method has one index that is changed in place, by one process or by several threads under locks, here files are chunked against hints
+that stand still while tasks read them:
 
-* ``lineage``: each lineage is one ordered run of a task over its files.
-* ``snapshot``: rounds by generation; every file of a generation reads the hints as they stood before it and learns only from itself, then what all learnt is
-  merged. The result does not depend on scheduling, and a retried task gives the same rows.
+* ``lineage``: each lineage (a sequence of files written one after the other) is one ordered run of a task over its files, with hints of its own. A
+  lineage of more than ``RUN_CHUNKS`` expected chunks is cut into runs of consecutive generations, so that no task grows with the data.
+* ``snapshot`` and ``shared``: rounds by generation. Every file of a round, in whatever task, reads the hints as they stood before it and learns only
+  from itself; what all learnt is merged after the round. Hints belong to a lineage in ``snapshot`` and to the whole dataset in ``shared``,
+  which is the method's parallel ingestion over one index. The result does not depend on scheduling, and a retried task gives the same rows.
 
 Duplicates are always found over all lineages afterwards (``pool.mark_duplicates``), so hints change cost, never what is stored.
 """
@@ -14,60 +16,83 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.kernel import Overlay, SizeList, leap_file
+from ..functions.kernel import FrozenPool, Overlay, SizeList, leap_file
 from ..params import ACCEPT, SMALL, ChunkParams, HintParams
 from ..sources.scratch import cut_lineage
 from .chunkers import CHUNK_SCHEMA, KEYS, cdc_chunks, chunk_batch, project
 from .pool import successors
 
+#: Expected chunks of a run of files that one task streams.
+RUN_CHUNKS = 1 << 20
+#: Rounds of a snapshot or shared run at most; more generations share rounds.
+MOST_ROUNDS = 16
+#: Bytes of hints that are broadcast at most; beyond, hints are dealt to buckets of files.
+BROADCAST_BYTES = 256 << 20
 
-def leap_chunks(files: DataFrame, params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT", exec: str = "lineage", need_costs: bool = True, hash: str | None = None) -> DataFrame:
+
+def leap_chunks(files: DataFrame, params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT", exec: str = "lineage", need_costs: bool = True, hash: str | None = None, where: Column | None = None) -> DataFrame:
     """Chunks of ``files`` by leap chunking.
 
     accept: FF (always), RWT (window hash), MT (last byte), FPT (window hash, then fingerprint). With FPT the chunks
-    equal regular chunking's, so if costs are not asked for the plan is regular chunking without any ordering.
+    equal regular chunking's, so if costs are not asked for the plan is regular chunking without any ordering. where: a predicate on
+    files, which is applied before bytes are read into Python.
     """
     if accept not in ACCEPT:
         raise ValueError(f"accept must be one of {ACCEPT}")
+    files = files if where is None else files.where(where)
     p = params.with_hash(hash) if hash else params
     if accept == "FPT" and not need_costs:
         return cdc_chunks(files, p)
     if exec == "lineage":
         return _by_lineage(files, p, hints, accept)
-    if exec == "snapshot":
-        return snapshot_rounds(files, p, hints, accept)
+    if exec in ("snapshot", "shared"):
+        return chunk_rounds(files, p, hints, accept, ("dataset", "lineage") if exec == "snapshot" else ("dataset",))
     raise ValueError(f"unknown exec {exec}")
 
 
-def _by_lineage(files: DataFrame, p: ChunkParams, hints: HintParams, accept: str) -> DataFrame:
+def with_runs(files: DataFrame, run_bytes: int) -> DataFrame:
+    """Adds _run and _part: consecutive generations of a lineage of about ``run_bytes``, and parts of a generation that is larger by itself."""
+    size = files.groupBy("dataset", "lineage", "generation").agg(F.sum(F.octet_length("content").cast("bigint")).alias("b"))
+    total = size.groupBy("dataset", "lineage").agg(F.sum("b").alias("b")).agg(F.max("b")).first()[0] or 0
+    if total <= run_bytes:
+        return files.withColumn("_run", F.lit(0).cast("bigint")).withColumn("_part", F.lit(0).cast("bigint"))
+    before = Window.partitionBy("dataset", "lineage").orderBy("generation").rowsBetween(Window.unboundedPreceding, -1)
+    size = size.select("dataset", "lineage", "generation", F.floor(F.coalesce(F.sum("b").over(before), F.lit(0)) / run_bytes).alias("_run"), F.greatest(F.lit(1), F.ceil(F.col("b") / run_bytes)).alias("_parts"))
+    return files.join(size, ["dataset", "lineage", "generation"]).withColumn("_part", F.pmod(F.xxhash64("file_id"), F.col("_parts"))).drop("_parts")
+
+
+def _by_lineage(files: DataFrame, p: ChunkParams, hints: HintParams, accept: str, run_chunks: int | None = None) -> DataFrame:
+    order = ("dataset", "lineage", "_run", "_part")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, pool = None, {}
         for batch in batches:
             rows = []
-            for dataset, lineage, content in zip(*(batch.column(c).to_pylist() for c in ("dataset", "lineage", "content"))):
-                if (dataset, lineage) != now:
-                    now, pool = (dataset, lineage), {}
+            for *key, content in zip(*(batch.column(c).to_pylist() for c in (*order, "content"))):
+                if key != now:
+                    now, pool = key, {}
                 rows.append(leap_file(content, pool, p, hints, accept))
             yield chunk_batch(batch, rows)
 
     # sorted rows stream through the task batch by batch; a lineage is never held as a whole
-    ordered = project(files).repartition("dataset", "lineage").sortWithinPartitions(*KEYS)
-    return ordered.mapInArrow(run, CHUNK_SCHEMA)
+    d = with_runs(project(files), (run_chunks or RUN_CHUNKS) * p.avg_size)
+    return d.repartition(*order).sortWithinPartitions(*order, "generation", "file_id").mapInArrow(run, CHUNK_SCHEMA)
 
 
 HINT_ROWS = "dataset string, lineage string, fp string, uses array<struct<generation:int,file_id:bigint,seq:int,size:int,last:int>>"
 
 
-def learnt(chunks: DataFrame, min_size: int) -> DataFrame:
-    """(dataset, lineage, fp, uses): every stored fingerprint of a lineage with the last use of each follower's size."""
-    s = successors(chunks).where(F.col("size") >= min_size)
-    recent = s.groupBy("dataset", "lineage", "fp", "size").agg(F.max(F.struct("generation", "file_id", "seq", F.col("next_last").alias("last"))).alias("at"))
-    uses = recent.groupBy("dataset", "lineage", "fp").agg(F.collect_list(F.struct("at.generation", "at.file_id", "at.seq", "size", "at.last")).alias("uses"))
-    return chunks.select("dataset", "lineage", "fp").distinct().join(uses, ["dataset", "lineage", "fp"], "left")
+def learnt(chunks: DataFrame, min_size: int, scope: tuple[str, ...] = ("dataset", "lineage")) -> DataFrame:
+    """(scope..., fp, uses): every stored fingerprint of the scope with the last use of each follower's size."""
+    s = successors(chunks, scope).where(F.col("size") >= min_size)
+    recent = s.groupBy(*scope, "fp", "size").agg(F.max(F.struct("generation", "file_id", "seq", F.col("next_last").alias("last"))).alias("at"))
+    uses = recent.groupBy(*scope, "fp").agg(F.collect_list(F.struct("at.generation", "at.file_id", "at.seq", "size", "at.last")).alias("uses"))
+    return chunks.select(*scope, "fp").distinct().join(uses, [*scope, "fp"], "left")
 
 
 def merge_hints(a: DataFrame, b: DataFrame, k: int) -> DataFrame:
@@ -93,18 +118,91 @@ def leap_round(files: DataFrame, pool: DataFrame, p: ChunkParams, hints: HintPar
     return project(files).groupBy("dataset", "lineage").cogroup(present.groupBy("dataset", "lineage")).applyInArrow(run, CHUNK_SCHEMA)
 
 
-def snapshot_rounds(files: DataFrame, p: ChunkParams, hints: HintParams = HintParams(), accept: str = "MT") -> DataFrame:
-    """One job for each generation, its chunks written to the shared folder before the next one reads the merged hints."""
-    spark = files.sparkSession
-    generations = [r[0] for r in files.select("generation").distinct().orderBy("generation").collect()]
-    pool = spark.createDataFrame([], HINT_ROWS)
+def round_bounds(files: DataFrame, most: int) -> list[int]:
+    """Last generation of each round: every generation is one, or ``most`` of them share out the files."""
+    few = [r[0] for r in files.select("generation").distinct().orderBy("generation").limit(most + 1).collect()]
+    if len(few) <= most:
+        return few
+    cuts = files.agg(F.percentile_approx("generation", [k / most for k in range(1, most)], 10_000), F.max("generation")).first()
+    return sorted({*cuts[0], cuts[1]})
+
+
+def hint_table(chunks: DataFrame, p: ChunkParams, k: int, scope: tuple[str, ...]) -> DataFrame:
+    """(scope..., hi, lo, sizes, lasts): what a frozen pool holds, the newest ``k`` sizes of each fingerprint in order."""
+    newest = F.slice(F.reverse(F.array_sort(F.coalesce("uses", F.array().cast("array<struct<generation:int,file_id:bigint,seq:int,size:int,last:int>>")))), 1, k)
+    # 16 of the 20 digest bytes as two numbers
+    half = lambda at: F.conv(F.substring("fp", at, 16), 16, -10).cast("bigint")
+    return learnt(chunks, p.min_size, scope).select(*scope, half(1).alias("hi"), half(17).alias("lo"), F.transform(newest, lambda u: u["size"]).alias("sizes"), F.transform(newest, lambda u: u["last"]).alias("lasts"))
+
+
+def frozen_pool(rows: pa.Table, k: int) -> FrozenPool:
+    def wide(name: str, kind) -> np.ndarray:
+        out, column = np.zeros((rows.num_rows, k), kind), rows[name].combine_chunks()
+        values, n = column.flatten().to_numpy(zero_copy_only=False), column.value_lengths().to_numpy(zero_copy_only=False)
+        row = np.repeat(np.arange(len(n)), n)
+        out[row, np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)] = values
+        return out
+
+    return FrozenPool(rows["hi"].to_numpy(), rows["lo"].to_numpy(), wide("sizes", np.int32), wide("lasts", np.uint8))
+
+
+def split_pools(rows: pa.Table, scope: tuple[str, ...], k: int) -> dict[tuple, FrozenPool]:
+    """A frozen pool for each scope among the rows."""
+    keys = rows.select(list(scope)).to_pylist()
+    places: dict[tuple, list[int]] = {}
+    for i, r in enumerate(keys):
+        places.setdefault(tuple(r.values()), []).append(i)
+    return {key: frozen_pool(rows.take(pa.array(at)), k) for key, at in places.items()}
+
+
+def chunk_rounds(files: DataFrame, p: ChunkParams, hints: HintParams = HintParams(), accept: str = "MT", scope: tuple[str, ...] = ("dataset",), most_rounds: int = MOST_ROUNDS, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """Rounds of files against the hints of all rounds before, which all tasks share.
+
+    Files are written once, by round, so that each round reads only its own. While the hints of all scopes take at most ``broadcast_bytes`` (they are
+    counted first) every task gets them all and a round is a narrow stage, whatever the lineages. Beyond that, files are dealt by
+    (lineage, file) to buckets, and each bucket gets the hints that its own files left: fewer hints, the same duplicates.
+    """
+    spark, k = files.sparkSession, hints.k
+    bounds = round_bounds(files, most_rounds)
+    if not bounds:
+        return spark.createDataFrame([], CHUNK_SCHEMA)
+    number = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col("generation")))
+    staged = cut_lineage(project(files).withColumn("_round", number), "_round")
+    each = 16 + 5 * k
+
+    def against(content: bytes, pool) -> list[tuple]:
+        return leap_file(content, Overlay(pool if pool is not None else {}), p, hints, accept)
+
     done: DataFrame | None = None
-    for g in generations:
-        now = cut_lineage(leap_round(files.where(F.col("generation") == g), pool, p, hints, accept))
-        done = now if done is None else done.unionByName(now)
-        if g != generations[-1]:
-            pool = cut_lineage(merge_hints(pool, learnt(now, p.min_size), hints.k))
-    return done if done is not None else spark.createDataFrame([], CHUNK_SCHEMA)
+    for r in range(len(bounds)):
+        now = staged.where(F.col("_round") == r).drop("_round")
+        table = hint_table(done, p, k, scope) if done is not None else None
+        size = table.count() * each if table is not None else 0
+        if size <= broadcast_bytes:
+            sent = spark.sparkContext.broadcast(split_pools(table.toArrow(), scope, k) if size else {})
+
+            def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+                pools = sent.value
+                for batch in batches:
+                    keys = zip(*(batch.column(c).to_pylist() for c in scope))
+                    yield chunk_batch(batch, [against(c, pools.get(key)) for key, c in zip(keys, batch.column("content").to_pylist())])
+
+            out = now.mapInArrow(run, CHUNK_SCHEMA)
+        else:
+            buckets = 2 * -(-size // broadcast_bytes)
+            bucket = F.pmod(F.xxhash64("lineage", "file_id"), F.lit(buckets)).alias("_bucket")
+            own = hint_table(done.select("*", bucket), p, k, (*scope, "_bucket"))
+
+            def run_bucket(left: pa.Table, right: pa.Table) -> pa.Table:
+                pools = split_pools(right, scope, k)
+                batches = left.drop_columns(["_bucket"]).combine_chunks().to_batches(max_chunksize=256)
+                parts = [chunk_batch(b, [against(c, pools.get(key)) for key, c in zip(zip(*(b.column(x).to_pylist() for x in scope)), b.column("content").to_pylist())]) for b in batches]
+                return pa.Table.from_batches(parts or [chunk_batch(pa.RecordBatch.from_pylist([], left.drop_columns(["_bucket"]).schema), [])])
+
+            out = now.select("*", bucket).groupBy("_bucket").cogroup(own.groupBy("_bucket")).applyInArrow(run_bucket, CHUNK_SCHEMA)
+        out = cut_lineage(out)
+        done = out if done is None else done.unionByName(out)
+    return done
 
 
 def static_leap_chunks(files: DataFrame, pool: DataFrame, params: ChunkParams = SMALL, hints: HintParams = HintParams(), accept: str = "MT") -> DataFrame:

@@ -34,10 +34,10 @@ def mark_duplicates(chunks: DataFrame) -> DataFrame:
     return chunks.join(first, ["dataset", "fp"]).withColumn("is_dup", arrival() != F.col("_first")).drop("_first")
 
 
-def successors(chunks: DataFrame) -> DataFrame:
-    """(lineage, fp, size, last_byte, generation, file_id, seq): each chunk's follower in its file."""
+def successors(chunks: DataFrame, also: tuple[str, ...] = ()) -> DataFrame:
+    """(lineage, fp, size, last_byte, generation, file_id, seq, other columns asked for): each chunk's follower in its file."""
     w = Window.partitionBy(*KEYS).orderBy("seq")
-    return chunks.select(*KEYS, "fp", "seq", F.lead("length").over(w).alias("size"), F.lead("last_byte").over(w).alias("next_last")).where("size is not null")
+    return chunks.select(*KEYS, *[c for c in also if c not in KEYS], "fp", "seq", F.lead("length").over(w).alias("size"), F.lead("last_byte").over(w).alias("next_last")).where("size is not null")
 
 
 def learn_hints(chunks: DataFrame, k: int = 2, min_size: int = 0, by: tuple[str, ...] = ("fp",)) -> DataFrame:

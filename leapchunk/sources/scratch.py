@@ -14,16 +14,20 @@ _paths: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    given = spark.conf.get("spark.checkpoint.dir", None)
-    return given or os.path.join(tempfile.gettempdir(), "leapchunk-shared")
+    """spark.checkpoint.dir; only a local session, as in tests, may leave it unset."""
+    if given := spark.conf.get("spark.checkpoint.dir", None):
+        return given
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return os.path.join(tempfile.gettempdir(), "leapchunk-shared")
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """Writes ``df`` as a table in the shared folder and rereads it. The table goes when the driver's Python ends."""
+def cut_lineage(df: DataFrame, by: str | None = None) -> DataFrame:
+    """Writes ``df`` as a table in the shared folder, a folder for each value of ``by`` if given, and rereads it. The table goes when the driver's Python ends."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/leap-{uuid.uuid4().hex}"
     _paths.append((spark, path))
-    df.write.parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -11,7 +11,9 @@ from leapchunk.operators import pool as P
 from leapchunk.operators import recipes as R
 from leapchunk.operators import relational as O
 from leapchunk.operators.chunkers import CHUNK_COLUMNS, cdc_chunks, fixed_chunks, ideal_chunks, segmented_cdc_chunks
-from leapchunk.operators.leap import leap_chunks, static_leap_chunks, learnt
+from leapchunk.functions.kernel import Overlay, SizeList, leap_file
+from leapchunk.operators import leap
+from leapchunk.operators.leap import chunk_rounds, leap_chunks, learnt, round_bounds, static_leap_chunks
 from leapchunk.params import ACCEPT, SMALL, HintParams
 from leapchunk.plans import experiments as X
 from leapchunk.plans import planner, workload
@@ -62,7 +64,7 @@ def test_snapshot_rounds_equal_lineages_with_a_file_a_generation(releases, accep
     assert cuts(leap_chunks(releases, accept=accept)) == cuts(leap_chunks(releases, accept=accept, exec="snapshot"))
 
 
-@pytest.mark.parametrize("exec", ["lineage", "snapshot"])
+@pytest.mark.parametrize("exec", ["lineage", "snapshot", "shared"])
 def test_fingerprint_test_equals_regular(spark, sf, exec):
     files = T.documents_files(spark, sf)
     regular = cuts(cdc_chunks(files))
@@ -227,3 +229,66 @@ def test_collections(spark):
     for n in ("R5", "R8"):
         assert thr[(n, "nvme", "regular")].mb_s < thr[(n, "nvme", "FF")].mb_s <= 1.01 * thr[(n, "nvme", "ideal")].mb_s
         assert thr[(n, "hdd", "fixed")].ratio < thr[(n, "hdd", "regular")].ratio
+
+
+def plain_pool(chunks, k, least):
+    """Hints of all chunks by fingerprint, newest first, from the rows in order."""
+    lists, before = {}, None
+    for r in sorted(chunks, key=lambda r: (r.generation, r.file_id, r.seq)):
+        if r.seq and r.length >= least:
+            lists[before].touch(r.length, r.last_byte, k)
+        lists.setdefault(bytes.fromhex(r.fp), SizeList())
+        before = bytes.fromhex(r.fp)
+    return lists
+
+
+@pytest.mark.parametrize("broadcast", [1 << 30, 2000])
+@pytest.mark.parametrize("accept", ["MT", "RWT", "FPT"])
+def test_rounds_share_one_index(spark, sf, accept, broadcast):
+    """All files of a round against the hints of every round before, whatever lineage they came from."""
+    files = cut_lineage(T.transcript_files(spark, sf).withColumn("lineage", F.lit("all")))
+    rows = chunk_rounds(files, SMALL, accept=accept, most_rounds=3, broadcast_bytes=broadcast).collect()
+    got = {}
+    for r in rows:
+        got.setdefault(r.file_id, []).append((r.seq, r.offset, r.length, r.fp))
+    if accept == "FPT":
+        want = {}
+        for r in cdc_chunks(files).collect():
+            want.setdefault(r.file_id, []).append((r.seq, r.offset, r.length, r.fp))
+        assert {k: sorted(v) for k, v in got.items()} == {k: sorted(v) for k, v in want.items()}
+    content = {r.file_id: (r.generation, bytes(r.content)) for r in files.collect()}
+    bounds = round_bounds(files, 3)
+    assert len(bounds) == 3
+    for fid, parts in got.items():
+        assert sum(x[2] for x in parts) == len(content[fid][1])
+    if broadcast > 1 << 20:
+        before = []
+        for at, last in enumerate(bounds):
+            first = bounds[at - 1] if at else -1
+            pool = plain_pool(before, 2, SMALL.min_size)
+            for fid, (g, c) in content.items():
+                if first < g <= last and c:
+                    own = leap_file(c, Overlay(pool), SMALL, accept=accept)
+                    assert [(x[0], x[1], x[2], x[3]) for x in own] == sorted(got[fid])
+            before += [r for r in rows if first < r.generation <= last]
+
+
+def test_a_round_is_narrow_and_one_lineage_spreads(spark, sf, monkeypatch):
+    plans = []
+    given = leap.cut_lineage
+    monkeypatch.setattr(leap, "cut_lineage", lambda df, by=None: plans.append(df._jdf.queryExecution().executedPlan().toString()) or given(df, by))
+    files = cut_lineage(T.documents_files(spark, sf).repartition(8))
+    out = chunk_rounds(files, SMALL, accept="FPT", most_rounds=2)
+    assert cuts(out) == cuts(cdc_chunks(files))
+    rounds = [p for p in plans if "MapInArrow" in p]
+    assert len(rounds) == 2 and not any("Exchange" in p for p in rounds)
+
+
+def test_long_lineages_run_in_parts(spark, sf):
+    files = cut_lineage(T.documents_files(spark, sf))
+    runs = leap.with_runs(files, 20_000).groupBy("_run", "_part").agg(F.sum("n_bytes").alias("b")).collect()
+    assert len(runs) > 5
+    out = leap._by_lineage(files, SMALL, HintParams(), "MT", run_chunks=100)
+    assert {r.file_id: r.n for r in out.groupBy("file_id").agg(F.sum("length").alias("n")).collect()} == {r.file_id: r.n_bytes for r in files.collect() if r.n_bytes}
+    whole = leap_chunks(T.release_files(spark, sf))
+    assert cuts(whole) == cuts(leap._by_lineage(T.release_files(spark, sf), SMALL, HintParams(), "MT", run_chunks=1 << 30))
