@@ -50,7 +50,7 @@ def native_merge_hints(df: DataFrame, by: str, size: str, at: str, k: int = 2) -
 
 @udtf(returnType="seq: int, offset: bigint, length: int, fp: string")
 class CdcTable:
-    """cdc(content, min, avg, max): the regular chunks of a binary."""
+    """cdc(content, min, avg, max): the regular chunks of a binary. By row, since a lateral join takes no Arrow table function."""
 
     def eval(self, content: bytes, least: int, avg: int, most: int):
         if content:

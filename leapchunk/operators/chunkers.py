@@ -9,11 +9,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.kernel import FIELDS, cdc_file
-from ..functions.rolling import positions
+from ..functions.rolling import gear_table, positions
 from ..params import SMALL, ChunkParams
 
 KEYS = ("dataset", "lineage", "generation", "file_id")
@@ -54,8 +54,9 @@ def last_byte(content: Column) -> Column:
     return F.conv(F.hex(F.substring(content, F.octet_length(content), F.lit(1))), 16, 10).cast("int")
 
 
-def cdc_chunks(files: DataFrame, params: ChunkParams = SMALL, hash: str | None = None) -> DataFrame:
-    """Regular content-defined chunking, file by file; a narrow stage."""
+def cdc_chunks(files: DataFrame, params: ChunkParams = SMALL, hash: str | None = None, where: Column | None = None) -> DataFrame:
+    """Regular content-defined chunking, file by file; a narrow stage. where: a predicate on files."""
+    files = files if where is None else files.where(where)
     p = params.with_hash(hash) if hash else params
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -131,6 +132,53 @@ def choose_boundaries(found: np.ndarray, n: int, p: ChunkParams) -> Iterator[tup
         start = end
 
 
+def cdc_sql(files: DataFrame, params: ChunkParams) -> DataFrame:
+    """The same chunks as ``cdc_chunks`` under Gear in relational operators alone, a row for each byte: to test and to explain, not for bulk.
+
+    Bytes are exploded, the hash doubles its window by ``lag``, and a fold over each file's candidates chooses the boundaries.
+    """
+    if params.hash != "gear":
+        raise ValueError("Gear only")
+    p, mask = params, (1 << 32) - 1
+    d = project(files).where(F.octet_length("content") > 0)
+    n = F.octet_length("content")
+    table = F.array(*[F.lit(int(x)) for x in gear_table()])
+    at = F.posexplode(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.conv(F.hex(F.substring("content", i + 1, F.lit(1))), 16, 10).cast("int"))).alias("_i", "_b")
+    rows = d.select(*KEYS, at).withColumn("_h", F.get(table, F.col("_b")).cast("bigint"))
+    w = Window.partitionBy(*KEYS).orderBy("_i")
+    for m in (1, 2, 4, 8, 16):
+        rows = rows.withColumn("_h", (F.col("_h") + F.shiftleft(F.coalesce(F.lag("_h", m).over(w), F.lit(0).cast("bigint")), m)).bitwiseAND(F.lit(mask)))
+    ends = rows.where((F.shiftright("_h", 32 - p.bits) == 0) & (F.col("_i") + 1 >= p.effective_window)).groupBy(*KEYS).agg(F.array_sort(F.collect_list((F.col("_i") + 1).cast("bigint"))).alias("_c"))
+    none = F.array().cast("array<bigint>")
+    d = d.join(ends, list(KEYS), "left").select(*KEYS, "content", n.cast("bigint").alias("_n"), F.coalesce("_c", none).alias("_c"))
+    cut = lambda end, why: F.struct(end.alias("end"), F.lit(why).alias("cut"))
+
+    def forced(start: Column, upto: Column) -> Column:
+        """Cuts at the greatest size from ``start``, before ``upto``."""
+        k = F.greatest(F.lit(0), F.ceil((upto - start) / p.max_size) - 1)
+        return F.when(k > 0, F.transform(F.sequence(F.lit(1).cast("bigint"), k), lambda j: cut(start + j * p.max_size, "max"))).otherwise(F.array().cast("array<struct<end:bigint,cut:string>>"))
+
+    def take(acc: Column, x: Column) -> Column:
+        more = forced(acc["s"], x)
+        start = acc["s"] + F.size(more) * p.max_size
+        hit = (x - start >= p.min_size) & (F.col("_n") - start > p.min_size)
+        return F.struct(F.when(hit, x).otherwise(start).alias("s"), F.concat(acc["cuts"], more, F.when(hit, F.array(cut(x, "hash"))).otherwise(F.slice(more, 1, 0))).alias("cuts"))
+
+    def finish(acc: Column) -> Column:
+        more = forced(acc["s"], F.col("_n"))
+        start = acc["s"] + F.size(more) * p.max_size
+        why = F.when(F.col("_n") - start == p.max_size, "max").otherwise("eof")
+        tail = F.when(F.col("_n") > start, F.array(F.struct(F.col("_n").alias("end"), why.alias("cut")))).otherwise(F.slice(more, 1, 0))
+        return F.concat(acc["cuts"], more, tail)
+
+    first = F.struct(F.lit(0).cast("bigint").alias("s"), F.array().cast("array<struct<end:bigint,cut:string>>").alias("cuts"))
+    d = d.withColumn("_cuts", F.aggregate("_c", first, take, finish))
+    before = F.when(F.col("seq") > 0, F.get("_cuts.end", F.col("seq") - 1)).otherwise(0).cast("bigint")
+    d = d.select(*KEYS, "content", "_cuts", F.posexplode("_cuts").alias("seq", "_k")).withColumn("offset", before)
+    length = (F.col("_k.end") - F.col("offset")).cast("int")
+    return d.select(*KEYS, "seq", "offset", length.alias("length"), F.col("_k.cut").alias("cut"), F.sha1(F.substring("content", (F.col("offset") + 1).cast("int"), length)).alias("fp"))
+
+
 def ideal_chunks(files: DataFrame, boundaries: DataFrame) -> DataFrame:
     """Chunks at boundaries known beforehand (chunks of an earlier run): no rolling at all."""
     spans = boundaries.groupBy(*KEYS).agg(F.array_sort(F.collect_list(F.struct("seq", "offset", "length", "cut"))).alias("spans"))

@@ -29,6 +29,18 @@ def lq_runs(lq: DataFrame) -> DataFrame:
     return lq.where("is_dup").groupBy(*KEYS, "run_id").agg(F.min("seq").alias("head_seq"), (F.count("*") - 1).alias("run_len"))
 
 
+def running_sums(per: DataFrame, sums: dict[str, str]) -> DataFrame:
+    """Adds running sums over the files of each lineage, in order: column to name of its sum.
+
+    In two levels: sums within a generation, and the sums of the generations before it, so that no task sees a whole lineage's files.
+    """
+    gen = per.groupBy("dataset", "lineage", "generation").agg(*[F.sum(c).alias(f"_{c}") for c in sums])
+    before = Window.partitionBy("dataset", "lineage").orderBy("generation").rowsBetween(Window.unboundedPreceding, -1)
+    gen = gen.select("dataset", "lineage", "generation", *[F.coalesce(F.sum(f"_{c}").over(before), F.lit(0)).alias(f"_{c}") for c in sums])
+    within = Window.partitionBy("dataset", "lineage", "generation").orderBy("file_id").rowsBetween(Window.unboundedPreceding, 0)
+    return per.join(gen, ["dataset", "lineage", "generation"]).select(*per.columns, *[(F.sum(c).over(within) + F.col(f"_{c}")).alias(to) for c, to in sums.items()])
+
+
 def profile(lq: DataFrame) -> DataFrame:
     """(dataset, lineage, generation, file_id, files, chunks, upper, lower, lower_incl_head, isolated) after each file, in percent of chunks."""
     per = lq.groupBy(*KEYS).agg(
@@ -37,21 +49,21 @@ def profile(lq: DataFrame) -> DataFrame:
         F.sum(F.col("in_lq").cast("bigint")).alias("m"),
         # heads that a member follows
         F.count_distinct(F.when(F.col("in_lq"), F.col("run_id"))).alias("h"),
+        F.lit(1).cast("bigint").alias("one"),
     )
-    w = Window.partitionBy("dataset", "lineage").orderBy("generation", "file_id").rowsBetween(Window.unboundedPreceding, 0)
-    total = {c: F.sum(c).over(w) for c in "ndmh"}
-    pct = lambda x: F.lit(100.0) * x / total["n"]
-    return per.select(*KEYS, F.row_number().over(w).alias("files"), total["n"].alias("chunks"), pct(total["d"]).alias("upper"), pct(total["m"]).alias("lower"), pct(total["m"] + total["h"]).alias("lower_incl_head"), pct(total["d"] - total["m"]).alias("isolated"))
+    p = running_sums(per, {"one": "files", "n": "chunks", "d": "_td", "m": "_tm", "h": "_th"})
+    pct = lambda x: F.lit(100.0) * x / F.col("chunks")
+    return p.select(*KEYS, "files", "chunks", pct(F.col("_td")).alias("upper"), pct(F.col("_tm")).alias("lower"), pct(F.col("_tm") + F.col("_th")).alias("lower_incl_head"), pct(F.col("_td") - F.col("_tm")).alias("isolated"))
 
 
 def locality_profile(lq: DataFrame, checkpoints: int = 10) -> DataFrame:
     """``profile`` at each tenth (or other share) of a lineage's files."""
     p = profile(lq)
-    w = Window.partitionBy("dataset", "lineage")
-    n = F.count("*").over(w)
-    step = F.ceil(F.col("files") * checkpoints / n)
-    last = F.max("files").over(Window.partitionBy("dataset", "lineage", "checkpoint"))
-    return p.withColumn("checkpoint", step).withColumn("_last", last).where("files = _last").drop("_last", *KEYS[2:])
+    n = p.groupBy("dataset", "lineage").agg(F.max("files").alias("_n"))
+    p = p.join(n, ["dataset", "lineage"]).withColumn("checkpoint", F.ceil(F.col("files") * checkpoints / F.col("_n"))).drop("_n", *KEYS[2:])
+    others = [c for c in p.columns if c not in ("dataset", "lineage", "checkpoint")]
+    last = p.groupBy("dataset", "lineage", "checkpoint").agg(F.max_by(F.struct(*others), "files").alias("_l"))
+    return last.select("dataset", "lineage", *[f"_l.{c}" for c in others], "checkpoint")
 
 
 def lq_cdf(lq: DataFrame, thresholds: tuple[int, ...] = THRESHOLDS) -> DataFrame:

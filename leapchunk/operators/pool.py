@@ -19,10 +19,6 @@ def arrival() -> Column:
     return F.struct(*ARRIVAL)
 
 
-def with_fingerprint(pieces: DataFrame, bytes_col: str = "bytes") -> DataFrame:
-    return pieces.withColumn("fp", F.sha1(bytes_col))
-
-
 def pool_of(chunks: DataFrame) -> DataFrame:
     """(dataset, fp, length, first_pos, refs): one row for each stored chunk."""
     return chunks.groupBy("dataset", "fp").agg(F.max("length").alias("length"), F.min(arrival()).alias("first_pos"), F.count("*").alias("refs"))
@@ -64,8 +60,17 @@ def hints_from_recipes(recipes: DataFrame) -> DataFrame:
     return chained.where("next_size is not null").groupBy("fp").agg(F.min_by("next_size", F.struct("file_id", "seq")).alias("hint"))
 
 
-def lookup(chunks: DataFrame, pool: DataFrame, how: str = "shuffle_hash") -> DataFrame:
-    """Joins chunks with the pool's entries; ``how`` hints the join: shuffle_hash, merge, or broadcast for pools of checked size."""
+#: Bytes of a pool entry in a broadcast hash table, and the most that are broadcast.
+ENTRY_BYTES, BROADCAST_BYTES = 200, 64 << 20
+
+
+def lookup(chunks: DataFrame, pool: DataFrame, how: str = "merge") -> DataFrame:
+    """Joins chunks with the pool's entries; ``how`` hints the join: shuffle_hash, merge, or broadcast.
+
+    A pool is broadcast only if its entries, which are counted first, are few enough; else the join is by merge.
+    """
+    if how == "broadcast" and pool.count() * ENTRY_BYTES > BROADCAST_BYTES:
+        how = "merge"
     return chunks.join(pool.select("dataset", "fp", "refs", "first_pos").hint(how), ["dataset", "fp"])
 
 

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .chunkers import KEYS
 from .measures import dedup_ratio
-from .pool import arrival
+from .locality import running_sums
+from .pool import mark_duplicates
 
 
 def file_similarity(chunks: DataFrame, least: int = 2, hot: int = 1000) -> DataFrame:
@@ -66,8 +67,7 @@ def version_setops(chunks: DataFrame, g: int, op: str) -> DataFrame:
 
 def ratio_cube(chunks: DataFrame, by: tuple[str, str], how: str = "cube") -> DataFrame:
     """Input and stored bytes by grouping sets of two columns; a stored chunk belongs to the group of its first file."""
-    first = Window.partitionBy("dataset", "fp").orderBy("generation", "lineage", "file_id", "seq")
-    d = chunks.withColumn("stored", F.when(F.row_number().over(first) == 1, F.col("length")).otherwise(0))
+    d = mark_duplicates(chunks).withColumn("stored", F.when(F.col("is_dup"), 0).otherwise(F.col("length")))
     g = d.cube(*by) if how == "cube" else d.rollup(*by)
     return g.agg(F.sum(F.col("length").cast("bigint")).alias("input_bytes"), F.sum(F.col("stored").cast("bigint")).alias("stored_bytes"), F.grouping_id().alias("level"))
 
@@ -79,11 +79,9 @@ def top_chunks(chunks: DataFrame, k: int = 10) -> DataFrame:
 
 def running_unique_bytes(chunks: DataFrame) -> DataFrame:
     """(keys, bytes, unique_bytes, running_bytes, running_unique): bytes so far after each file of a lineage."""
-    first = chunks.groupBy("dataset", "fp").agg(F.min(arrival()).alias("_f"))
-    d = chunks.join(first, ["dataset", "fp"]).withColumn("u", F.when(arrival() == F.col("_f"), F.col("length")).otherwise(0))
+    d = mark_duplicates(chunks).withColumn("u", F.when(F.col("is_dup"), 0).otherwise(F.col("length")))
     per = d.groupBy(*KEYS).agg(F.sum(F.col("length").cast("bigint")).alias("bytes"), F.sum(F.col("u").cast("bigint")).alias("unique_bytes"))
-    w = Window.partitionBy("dataset", "lineage").orderBy("generation", "file_id").rowsBetween(Window.unboundedPreceding, 0)
-    return per.select(*KEYS, "bytes", "unique_bytes", F.sum("bytes").over(w).alias("running_bytes"), F.sum("unique_bytes").over(w).alias("running_unique"))
+    return running_sums(per, {"bytes": "running_bytes", "unique_bytes": "running_unique"}).select(*KEYS, "bytes", "unique_bytes", "running_bytes", "running_unique")
 
 
 def nearby_bytes(chunks: DataFrame, span: int = 65536) -> DataFrame:
@@ -129,7 +127,3 @@ def ratio_by_label(chunks: DataFrame, labels: DataFrame) -> DataFrame:
     """Ratio within each quality and toxicity label; files without label form a group."""
     d = chunks.join(labels.select(F.col("doc_id").alias("file_id"), "quality", "toxic"), "file_id", "left")
     return dedup_ratio(d, ("quality", "toxic"))
-
-
-def where_chunks(chunks: DataFrame, predicate: Column) -> DataFrame:
-    return chunks.where(predicate)

@@ -10,16 +10,16 @@ FIXED = FILES + """,
 ch AS (SELECT file_id, lineage, generation, CAST(i AS INT) AS seq, CAST(i * 256 AS BIGINT) AS "offset", CAST(least(256, n - i * 256) AS INT) AS length, sha1(c[i * 256 + 1 : i * 256 + 256]) AS fp
        FROM f, unnest(range(0, (n + 255) // 256)) AS u(i))"""
 
-#: transcripts (all turns so far) in fixed chunks of 256 bytes.
-TURNS = """tf AS (SELECT conv_id, turn, encode(string_agg(text || chr(10), '') OVER (PARTITION BY conv_id ORDER BY turn)) AS c FROM conversations),
-ch AS (SELECT CAST(conv_id AS VARCHAR) AS lineage, CAST(turn AS INT) AS generation, conv_id * 100 + turn AS file_id, CAST(i AS INT) AS seq, CAST(i * 256 AS BIGINT) AS "offset",
-              CAST(least(256, octet_length(c) - i * 256) AS INT) AS length, sha1(c[i * 256 + 1 : i * 256 + 256]) AS fp
-       FROM tf, unnest(range(0, (octet_length(c) + 255) // 256)) AS u(i)),
+#: transcripts (all turns so far), a file each.
+TRANSCRIPTS = """tf AS (SELECT conv_id, turn, encode(string_agg(text || chr(10), '') OVER (PARTITION BY conv_id ORDER BY turn)) AS c FROM conversations),
+f AS (SELECT conv_id * 100 + turn AS file_id, CAST(conv_id AS VARCHAR) AS lineage, CAST(turn AS INT) AS generation, c, octet_length(c) AS n FROM tf)"""
+
+_MARKED = """ch AS (SELECT k.*, lineage, generation, CAST('0x' || hex(c["offset" + length : "offset" + length]) AS INT) AS last_byte FROM chunks k JOIN f ON f.file_id = k.file_id),
 fl AS (SELECT *, row_number() OVER (PARTITION BY fp ORDER BY generation, lineage, file_id, seq) > 1 AS is_dup FROM ch),
 lq AS (SELECT *, is_dup AND coalesce(lag(is_dup) OVER w, false) AS in_lq, is_dup AND NOT coalesce(lag(is_dup) OVER w, false) AS is_head FROM fl WINDOW w AS (PARTITION BY file_id ORDER BY seq)),
 lr AS (SELECT *, CASE WHEN is_dup THEN sum(is_head::INT) OVER (PARTITION BY file_id ORDER BY seq) END AS run_id FROM lq)"""
 
-_BYTES = FILES + """,
+_BYTES = """
 hx AS (SELECT file_id, n, regexp_extract_all(hex(c), '..') AS xs FROM f),
 b AS (SELECT file_id, n, generate_subscripts(xs, 1) AS i, unnest(xs) AS x FROM hx)"""
 _W = "OVER (PARTITION BY file_id ORDER BY i)"
@@ -54,14 +54,14 @@ def _nest(v: str, s: int) -> str:
     return f"{out}[1]"
 
 
-def cdc(hash: str, least: int = 128, most: int = 384, bits: int = 7) -> str:
-    """CTEs up to ``chunks`` (file_id, seq, offset, length, cut, fp) of all documents."""
+def cdc(hash: str, least: int = 128, most: int = 384, bits: int = 7, files: str = FILES) -> str:
+    """CTEs up to ``chunks`` (file_id, seq, offset, length, cut, fp) of all files f, by default documents; ``fn`` holds their candidates."""
     if hash == "gear":
         value, stages, last, test, window = "CAST('0x' || sha256('gear:' || k)[1:8] AS BIGINT)", _gear_stages(), "h5", f"h >> {32 - bits} = 0", 32
     else:
         value, stages, last, test, window = "CAST(k AS BIGINT)", _rabin_stages(), "h6", f"h >> {31 - bits} = 1", 48
     return f"""
-RECURSIVE {_BYTES},
+RECURSIVE {files},{_BYTES},
 gear AS (SELECT printf('%02X', k) AS x, {value} AS v FROM unnest(range(0, 256)) AS u(k)),
 {stages},
 cand AS MATERIALIZED (SELECT file_id, list(i ORDER BY i) AS att FROM {last} WHERE {test} AND i >= {window} GROUP BY file_id),
@@ -76,6 +76,54 @@ step AS (
 chunks AS (SELECT step.file_id, seq, s AS "offset", CAST(e - s AS INT) AS length, CASE WHEN hit THEN 'hash' WHEN e - s = {most} THEN 'max' ELSE 'eof' END AS cut, sha1(c[s + 1 : e]) AS fp FROM step JOIN f ON f.file_id = step.file_id)"""
 
 
+#: transcripts in regular chunks (Gear), with their duplicates and runs.
+TURNS = f"{cdc('gear', files=TRANSCRIPTS)},\n{_MARKED}"
+
+#: documents in regular chunks (Gear).
+CHUNKED = f"{cdc('gear')},\nch AS (SELECT k.*, lineage, generation FROM chunks k JOIN f ON f.file_id = k.file_id)"
+
+
+def static_leap(accept: str) -> str:
+    """Leap chunking of the later transcripts against the hints of the fifth ones, step by step."""
+    window = "(list_contains(fn.att, p.e + x.size) OR x.size = 384 OR p.e + x.size = p.n)"
+    test = {
+        "FF": "true",
+        "MT": "hex(f.c[p.e + x.size : p.e + x.size]) = printf('%02X', x.last)",
+        "RWT": window,
+        "FPT": f"{window} AND list_contains(pl.fps, sha1(f.c[p.e + 1 : p.e + x.size]))",
+    }[accept]
+    roll = "coalesce(list_filter(fn.att, lambda z: z >= p.e + 128 AND z <= least(p.n, p.e + 384) AND p.n - p.e > 128)[1], CASE WHEN p.n - p.e <= 128 THEN p.n ELSE least(p.n, p.e + 384) END)"
+    return f"""WITH {cdc("rabin", files=TRANSCRIPTS)},
+old AS (SELECT k.*, lineage, CAST('0x' || hex(c["offset" + length : "offset" + length]) AS INT) AS last_byte FROM chunks k JOIN f ON f.file_id = k.file_id WHERE generation = 4),
+nx AS (SELECT lineage, fp, seq, lead(length) OVER w AS size, lead(last_byte) OVER w AS last FROM old WINDOW w AS (PARTITION BY file_id ORDER BY seq)),
+la AS (SELECT lineage, fp, size, max(seq) AS att, arg_max(last, seq) AS last FROM nx WHERE size >= 128 GROUP BY ALL),
+hi AS MATERIALIZED (SELECT lineage, fp, list({{'size': size, 'last': last}} ORDER BY att DESC)[1:2] AS hints FROM la GROUP BY ALL),
+pl AS MATERIALIZED (SELECT lineage, list(DISTINCT fp) AS fps FROM old GROUP BY 1),
+nf AS MATERIALIZED (SELECT f.*, coalesce(fps, []) AS fps FROM f LEFT JOIN pl USING (lineage) WHERE generation > 4 AND n > 0),
+leap AS (
+  SELECT file_id, -1 AS seq, CAST(0 AS BIGINT) AS s, CAST(0 AS BIGINT) AS e, n, '' AS fp, false AS known, 'roll' AS mode, -1 AS slot FROM nf
+  UNION ALL
+  SELECT q.file_id, q.seq, q.s, q.e2, q.n, sha1(nf.c[q.s + 1 : q.e2]), list_contains(nf.fps, sha1(nf.c[q.s + 1 : q.e2])), CASE WHEN q.j IS NULL THEN 'roll' ELSE 'leap' END, coalesce(q.j - 1, -1)
+  FROM (SELECT p.file_id, p.seq + 1 AS seq, p.e AS s, p.n, CAST(a.j AS INT) AS j, CASE WHEN a.j IS NULL THEN {roll} ELSE p.e + a.hints[a.j].size END AS e2
+        FROM (SELECT p.file_id, h.hints, list_filter(range(1, coalesce(len(h.hints), 0) + 1), lambda j: list_filter([h.hints[j]], lambda x: p.e + x.size <= p.n AND {test})[1] IS NOT NULL)[1] AS j
+              FROM leap p JOIN nf f ON f.file_id = p.file_id JOIN fn ON fn.file_id = p.file_id LEFT JOIN pl ON pl.lineage = f.lineage LEFT JOIN hi h ON p.known AND h.lineage = f.lineage AND h.fp = p.fp WHERE p.e < p.n) a
+        JOIN leap p ON p.file_id = a.file_id JOIN fn ON fn.file_id = p.file_id) q
+  JOIN nf ON nf.file_id = q.file_id)
+SELECT nf.lineage, nf.generation, CAST(seq AS INT) AS seq, s AS "offset", CAST(e - s AS INT) AS length, leap.fp, mode, CAST(slot AS INT) AS slot FROM leap JOIN nf USING (file_id) WHERE seq >= 0"""
+
+
+#: Boundaries and chunks of the later transcripts: a by static leaps without a test, b regular.
+LIKENESS = f"""sa AS ({static_leap("FF")}),
+sb AS (WITH {cdc("rabin", files=TRANSCRIPTS)} SELECT k.*, generation FROM chunks k JOIN f ON f.file_id = k.file_id WHERE generation > 4),
+a AS (SELECT CAST(lineage AS BIGINT) * 100 + generation AS file_id, "offset" + length AS e, length, fp FROM sa),
+b AS (SELECT file_id, "offset" + length AS e, length, fp FROM sb)"""
+
+#: documents by source, ten releases.
+RELEASES = """m AS (SELECT max(doc_id) + 1 AS nn FROM documents),
+rd AS (SELECT source, doc_id, text, r FROM documents, m, unnest(range(1, 11)) AS u(r) WHERE r >= doc_id * 10 // nn + 1),
+ra AS (SELECT source AS lineage, CAST(r AS INT) AS generation, encode(string_agg(text, chr(10) ORDER BY doc_id)) AS c FROM rd GROUP BY 1, 2),
+f AS (SELECT row_number() OVER (ORDER BY lineage, generation) AS file_id, lineage, generation, c, octet_length(c) AS n FROM ra)"""
+
 CHUNK_LIST = 'file_id, seq, "offset", length, fp, cut'
 RESTORED = f"WITH {FILES} SELECT file_id, n AS n_bytes, n AS total, md5(c) AS content_md5 FROM f"
 
@@ -83,6 +131,9 @@ ORACLES = {
     "fsc_chunks": f'WITH {FIXED} SELECT file_id, seq, "offset", length, fp FROM ch',
     "fsc_ratio": f"WITH {FIXED}, u AS (SELECT fp, max(length) AS l, sum(length) AS t, count(*) AS n FROM ch GROUP BY fp) SELECT CAST(sum(t) AS BIGINT) AS input_bytes, CAST(sum(l) AS BIGINT) AS stored_bytes, CAST(sum(n) AS BIGINT) AS chunks, count(*) AS unique_chunks, sum(t) / sum(l) AS ratio FROM u",
     "cdc_gear_chunks": f"WITH {cdc('gear')} SELECT {CHUNK_LIST} FROM chunks",
+    "cdc_sql_chunks": f"WITH {cdc('gear')} SELECT {CHUNK_LIST} FROM chunks",
+    "leap_shared_fpt_chunks": f"WITH {cdc('rabin')} SELECT {CHUNK_LIST.replace(', cut', '')} FROM chunks",
+    **{f"leap_static_{m.lower()}": static_leap(m) for m in ("FF", "RWT", "MT", "FPT")},
     "cdc_rabin_chunks": f"WITH {cdc('rabin')} SELECT {CHUNK_LIST} FROM chunks",
     "segmented_cdc_chunks": f"WITH {cdc('gear')} SELECT {CHUNK_LIST} FROM chunks",
     "leap_fpt_chunks": f"WITH {cdc('rabin')} SELECT {CHUNK_LIST.replace(', cut', '')} FROM chunks",
@@ -91,13 +142,13 @@ ORACLES = {
     "cdc_ratio_by_source": f"WITH {cdc('rabin')}, u AS (SELECT source, fp, max(length) AS l, sum(length) AS t FROM chunks JOIN documents ON doc_id = file_id GROUP BY source, fp) SELECT source, CAST(sum(t) AS BIGINT) AS input_bytes, CAST(sum(l) AS BIGINT) AS stored_bytes, sum(t) / sum(l) AS ratio FROM u GROUP BY source",
     "cdc_scanned_fraction": f"WITH {cdc('rabin')} SELECT sum(greatest(0, length - 128)) / sum(length) AS scanned FROM chunks",
     **{f"worst_case_chunks_{m}": f"WITH {cdc('rabin')} SELECT {CHUNK_LIST.replace(', cut', '')} FROM chunks" for m in ("rwt", "mt", "fpt")},
-    **{f"leap_{m}_{e}": RESTORED for m in ("ff", "rwt", "mt") for e in ("lineage", "snapshot")},
-    "mark_duplicates": f"WITH {TURNS} SELECT file_id, seq, fp, is_dup FROM fl",
+    **{f"leap_{m}_{e}": RESTORED for m in ("ff", "rwt", "mt") for e in ("lineage", "snapshot", "shared")},
+    "mark_duplicates": f"WITH {TURNS} SELECT file_id, seq, fp, last_byte, is_dup FROM fl",
     "pool_refs": f"WITH {TURNS} SELECT fp, max(length) AS length, count(*) AS refs, arg_min(file_id, (generation, lineage, file_id, seq)) AS first_file, arg_min(seq, (generation, lineage, file_id, seq)) AS first_seq FROM ch GROUP BY fp",
     "recipes": f"WITH {FIXED} SELECT file_id, seq, fp, length AS size FROM ch",
     "restore_digest": f"WITH {FILES} SELECT file_id, n AS n_bytes, md5(c) AS content_md5 FROM f WHERE n > 0",
     **{
-        f"learn_hints_k{k}": f"WITH {TURNS}, s AS (SELECT fp, lead(length) OVER (PARTITION BY file_id ORDER BY seq) AS size, generation, file_id, seq FROM ch), r AS (SELECT fp, size, max((generation, file_id, seq)) AS att FROM s WHERE size IS NOT NULL GROUP BY fp, size) SELECT fp, array_to_string((list(CAST(size AS VARCHAR) ORDER BY att DESC))[1:{k}], ',') AS hints FROM r GROUP BY fp"
+        f"learn_hints_k{k}": f"WITH {TURNS}, s AS (SELECT fp, lead(length) OVER w AS size, lead(last_byte) OVER w AS last, generation, file_id, seq FROM ch WINDOW w AS (PARTITION BY file_id ORDER BY seq)), r AS (SELECT fp, size, max((generation, file_id, seq)) AS att, arg_max(last, (generation, file_id, seq)) AS last FROM s WHERE size IS NOT NULL GROUP BY fp, size) SELECT fp, array_to_string((list(size || ':' || last ORDER BY att DESC))[1:{k}], ',') AS hints FROM r GROUP BY fp"
         for k in (1, 2)
     },
     "hints_from_recipes": f"WITH {TURNS}, s AS (SELECT fp, lead(length) OVER (PARTITION BY file_id ORDER BY seq) AS z, file_id, seq FROM ch) SELECT fp, arg_min(z, (file_id, seq)) AS hint FROM s WHERE z IS NOT NULL GROUP BY fp",
@@ -109,21 +160,28 @@ ORACLES = {
     **{f"version_{n}": f"WITH {TURNS} SELECT lineage, fp FROM ch WHERE generation = 3 {op} SELECT lineage, fp FROM ch WHERE generation = 2" for n, op in (("union", "UNION"), ("union_all", "UNION ALL"), ("intersect", "INTERSECT"), ("intersect_all", "INTERSECT ALL"), ("except", "EXCEPT"), ("except_all", "EXCEPT ALL"))},
     "new_chunks_anti": f"WITH {TURNS} SELECT file_id, seq, fp FROM ch WHERE generation > 0 AND fp NOT IN (SELECT fp FROM ch WHERE generation = 0)",
     "dup_chunks_semi": f"WITH {TURNS} SELECT file_id, seq, fp FROM ch WHERE generation > 0 AND fp IN (SELECT fp FROM ch WHERE generation = 0)",
-    **{f"pool_lookup_{h}": f"WITH {TURNS} SELECT file_id, seq, count(*) OVER (PARTITION BY fp) AS refs FROM ch" for h in ("shuffle_hash", "merge")},
+    **{f"pool_lookup_{h}": f"WITH {TURNS} SELECT file_id, seq, count(*) OVER (PARTITION BY fp) AS refs FROM ch" for h in ("shuffle_hash", "merge", "broadcast")},
     "file_similarity": f"WITH {TURNS}, d AS (SELECT DISTINCT file_id, fp FROM ch), n AS (SELECT file_id, count(*) AS n FROM ch GROUP BY 1), p AS (SELECT x.file_id AS a, y.file_id AS b, count(*) AS shared FROM d x JOIN d y ON x.fp = y.fp AND x.file_id < y.file_id GROUP BY 1, 2) SELECT a, b, shared FROM p JOIN n na ON na.file_id = a JOIN n nb ON nb.file_id = b WHERE shared > 2 AND na.n <> nb.n",
     "edits_in_chunks": f'WITH {FIXED}, e AS (SELECT file_id, k * 100 AS pos FROM f, unnest(range(0, n // 100 + 1)) AS u(k) WHERE k * 100 < n) SELECT e.file_id, pos, seq FROM e JOIN ch ON ch.file_id = e.file_id AND pos >= "offset" AND pos < "offset" + length',
-    "nearest_boundary": f"""WITH {FIXED}, c2 AS (SELECT file_id, least(n, (i + 1) * 200) AS e FROM f, unnest(range(0, (n + 199) // 200)) AS u(i)), a AS (SELECT file_id, "offset" + length AS "end" FROM ch) SELECT a.file_id, a."end", c2.e AS nearest FROM a ASOF LEFT JOIN c2 ON a.file_id = c2.file_id AND a."end" >= c2.e""",
-    "boundary_likeness": f"""WITH {FIXED}, b2 AS (SELECT file_id, least(n, (i + 1) * 128) AS e FROM f, unnest(range(0, (n + 127) // 128)) AS u(i)), a AS (SELECT file_id, "offset" + length AS e FROM ch) SELECT count(CASE WHEN a.e IS NOT NULL AND b2.e IS NOT NULL THEN 1 END) AS "both", count(a.e) - count(CASE WHEN a.e IS NOT NULL AND b2.e IS NOT NULL THEN 1 END) AS only_a, count(b2.e) - count(CASE WHEN a.e IS NOT NULL AND b2.e IS NOT NULL THEN 1 END) AS only_b, count(CASE WHEN a.e IS NOT NULL AND b2.e IS NOT NULL THEN 1 END) / count(*)::DOUBLE AS jaccard FROM a FULL OUTER JOIN b2 ON a.file_id = b2.file_id AND a.e = b2.e""",
-    "ratio_cube": f"WITH {FIXED}, s AS (SELECT ch.*, d.source, d.lang, CASE WHEN row_number() OVER (PARTITION BY fp ORDER BY generation, ch.lineage, file_id, seq) = 1 THEN length ELSE 0 END AS st FROM ch JOIN documents d ON d.doc_id = file_id) SELECT source, lang, CAST(sum(length) AS BIGINT) AS input_bytes, CAST(sum(st) AS BIGINT) AS stored_bytes, grouping(source, lang) AS level FROM s GROUP BY CUBE (source, lang)",
-    "ratio_rollup": f"WITH {FIXED}, s AS (SELECT ch.*, d.source, d.lang, CASE WHEN row_number() OVER (PARTITION BY fp ORDER BY generation, ch.lineage, file_id, seq) = 1 THEN length ELSE 0 END AS st FROM ch JOIN documents d ON d.doc_id = file_id) SELECT source, lang, CAST(sum(length) AS BIGINT) AS input_bytes, CAST(sum(st) AS BIGINT) AS stored_bytes, grouping(source, lang) AS level FROM s GROUP BY ROLLUP (source, lang)",
-    "ratio_by_label": f"WITH {FIXED}, u AS (SELECT quality, toxic, fp, max(length) AS l, sum(length) AS t FROM ch LEFT JOIN labels ON doc_id = file_id GROUP BY ALL) SELECT quality, toxic, CAST(sum(t) AS BIGINT) AS input_bytes, CAST(sum(l) AS BIGINT) AS stored_bytes, sum(t) / sum(l) AS ratio FROM u GROUP BY 1, 2",
+    "nearest_boundary": f"""WITH {LIKENESS} SELECT a.file_id, a.e AS "end", b.e AS nearest FROM a ASOF LEFT JOIN b ON a.file_id = b.file_id AND a.e >= b.e""",
+    "boundary_likeness": f"""WITH {LIKENESS}, j AS (SELECT a.e IS NOT NULL AS x, b.e IS NOT NULL AS y FROM a FULL OUTER JOIN b ON a.file_id = b.file_id AND a.e = b.e) SELECT count(*) FILTER (x AND y) AS "both", count(*) FILTER (x AND NOT y) AS only_a, count(*) FILTER (y AND NOT x) AS only_b, count(*) FILTER (x AND y) / count(*)::DOUBLE AS jaccard FROM j""",
+    "chunk_set_likeness": f"""WITH {LIKENESS}, ua AS (SELECT fp, max(length) AS l, sum(length) AS t FROM a GROUP BY 1), ub AS (SELECT fp, max(length) AS l, sum(length) AS t FROM b GROUP BY 1), j AS (SELECT count(*) FILTER (ua.fp IS NOT NULL AND ub.fp IS NOT NULL) / count(*)::DOUBLE AS jaccard FROM ua FULL OUTER JOIN ub ON ua.fp = ub.fp),
+      r AS (SELECT (SELECT sum(t) / sum(l) FROM ua) AS ratio_a, (SELECT sum(t) / sum(l) FROM ub) AS ratio_b) SELECT jaccard, ratio_a, ratio_b, ratio_a / ratio_b AS ratio_kept FROM j, r""",
+    "ratio_cube": f"WITH {CHUNKED}, s AS (SELECT ch.*, d.source, d.lang, CASE WHEN row_number() OVER (PARTITION BY fp ORDER BY generation, ch.lineage, file_id, seq) = 1 THEN length ELSE 0 END AS st FROM ch JOIN documents d ON d.doc_id = file_id) SELECT source, lang, CAST(sum(length) AS BIGINT) AS input_bytes, CAST(sum(st) AS BIGINT) AS stored_bytes, grouping(source, lang) AS level FROM s GROUP BY CUBE (source, lang)",
+    "ratio_rollup": f"WITH {CHUNKED}, s AS (SELECT ch.*, d.source, d.lang, CASE WHEN row_number() OVER (PARTITION BY fp ORDER BY generation, ch.lineage, file_id, seq) = 1 THEN length ELSE 0 END AS st FROM ch JOIN documents d ON d.doc_id = file_id) SELECT source, lang, CAST(sum(length) AS BIGINT) AS input_bytes, CAST(sum(st) AS BIGINT) AS stored_bytes, grouping(source, lang) AS level FROM s GROUP BY ROLLUP (source, lang)",
+    "ratio_by_label": f"WITH {CHUNKED}, u AS (SELECT quality, toxic, fp, max(length) AS l, sum(length) AS t FROM ch LEFT JOIN labels ON doc_id = file_id GROUP BY ALL) SELECT quality, toxic, CAST(sum(t) AS BIGINT) AS input_bytes, CAST(sum(l) AS BIGINT) AS stored_bytes, sum(t) / sum(l) AS ratio FROM u GROUP BY 1, 2",
     "top_chunks": f"WITH {TURNS} SELECT fp, count(*) AS refs, max(length) AS length FROM ch GROUP BY fp ORDER BY refs DESC, fp LIMIT 10",
     "running_unique_bytes": f"WITH {TURNS}, p AS (SELECT lineage, generation, file_id, sum(length) AS b, sum(CASE WHEN is_dup THEN 0 ELSE length END) AS u FROM fl GROUP BY ALL) SELECT file_id, CAST(b AS BIGINT) AS bytes, CAST(u AS BIGINT) AS unique_bytes, CAST(sum(b) OVER w AS BIGINT) AS running_bytes, CAST(sum(u) OVER w AS BIGINT) AS running_unique FROM p WINDOW w AS (PARTITION BY lineage ORDER BY generation, file_id)",
-    "nearby_bytes": f'WITH {FIXED} SELECT file_id, seq, CAST(sum(length) OVER (PARTITION BY file_id ORDER BY "offset" RANGE BETWEEN 1024 PRECEDING AND CURRENT ROW) AS BIGINT) AS nearby FROM ch',
+    "nearby_bytes": f'WITH {CHUNKED} SELECT file_id, seq, CAST(sum(length) OVER (PARTITION BY file_id ORDER BY "offset" RANGE BETWEEN 1024 PRECEDING AND CURRENT ROW) AS BIGINT) AS nearby FROM ch',
     "rank_chunks": f"WITH {TURNS}, d AS (SELECT file_id, fp, count(*) AS refs FROM ch GROUP BY 1, 2) SELECT file_id, fp, refs, CAST(row_number() OVER w AS INT) AS place, CAST(rank() OVER r AS INT) AS rank, CAST(dense_rank() OVER r AS INT) AS dense, CAST(ntile(4) OVER w AS INT) AS quarter, percent_rank() OVER r AS percent, cume_dist() OVER r AS cume FROM d WINDOW w AS (PARTITION BY file_id ORDER BY refs DESC, fp), r AS (PARTITION BY file_id ORDER BY refs DESC)",
-    "size_percentiles": f"WITH {FIXED} SELECT quantile_cont(length, 0.1) AS p10, quantile_cont(length, 0.5) AS p50, quantile_cont(length, 0.9) AS p90, count(DISTINCT length) AS sizes FROM ch",
-    "sampled_ratio": f"WITH {FIXED}, u AS (SELECT fp, max(length) AS l, sum(length) AS t FROM ch WHERE fp LIKE '0%' GROUP BY fp) SELECT sum(t) / sum(l) AS ratio FROM u",
-    "edit_plan": "WITH s AS (SELECT g, k, md5('42|chain|' || g || '|' || k) AS digest FROM unnest(range(1, 10)) AS a(g), unnest(range(0, 500)) AS b(k)), r AS (SELECT *, row_number() OVER (PARTITION BY g ORDER BY digest) AS e FROM s) SELECT CAST(g AS INT) AS generation, CAST(k AS INT) AS slot, CAST(e AS INT) AS edit_no, CASE WHEN digest[1:1] < '8' THEN 'insert' ELSE 'delete' END AS kind FROM r WHERE e <= 40",
+    "size_percentiles": f"WITH {CHUNKED} SELECT quantile_cont(length, 0.1) AS p10, quantile_cont(length, 0.5) AS p50, quantile_cont(length, 0.9) AS p90, count(DISTINCT length) AS sizes FROM ch",
+    "sampled_ratio": f"WITH {CHUNKED}, u AS (SELECT fp, max(length) AS l, sum(length) AS t FROM ch WHERE fp LIKE '0%' GROUP BY fp) SELECT sum(t) / sum(l) AS ratio FROM u",
+    "edit_plan": f"WITH {FILES}, z AS (SELECT greatest(1, CAST(sum(n) AS BIGINT) // 256) AS slots FROM f), s AS (SELECT g, k, slots, md5('42|chain|0|' || g || '|' || k) AS digest FROM z, unnest(range(1, 10)) AS a(g), unnest(range(0, slots)) AS b(k)), r AS (SELECT *, row_number() OVER (PARTITION BY g ORDER BY digest) AS e FROM s) SELECT CAST(g AS INT) AS generation, CAST(k AS INT) AS slot, CAST(e AS INT) AS edit_no, CASE WHEN digest[1:1] < '8' THEN 'insert' ELSE 'delete' END AS kind FROM r WHERE e <= greatest(1, round(slots * 0.08))",
+    "edited_names": "SELECT p_partkey, p_name[1:2] || 'edit' || p_name[7:] AS edited, CAST(levenshtein(p_name, p_name[1:2] || 'edit' || p_name[7:]) AS INT) AS distance FROM part",
+    "source_members": "SELECT source, string_agg(lang, ',' ORDER BY lang) AS langs FROM (SELECT DISTINCT source, lang FROM documents) GROUP BY 1",
+    "approx_ratio": f"WITH {CHUNKED} SELECT count(*) / count(DISTINCT fp) AS exact_ratio, true AS within FROM ch",
+    "volume_files": "SELECT CAST(regexp_extract(source, '(\\d+)', 1) AS BIGINT) AS file_id, octet_length(encode(string_agg(text, chr(10) ORDER BY doc_id))) AS n_bytes, md5(string_agg(text, chr(10) ORDER BY doc_id)) AS content_md5 FROM documents GROUP BY source",
+    "planned_lineages": f"WITH {cdc('rabin', files=RELEASES)}, u AS (SELECT lineage, fp, max(length) AS l, sum(length) AS t FROM chunks JOIN f USING (file_id) GROUP BY 1, 2) SELECT 'releases' AS dataset, lineage, sum(t) / sum(l) AS ratio, CASE WHEN sum(t) / sum(l) >= 1.2 THEN 'leap' ELSE 'regular' END AS choice FROM u GROUP BY lineage",
     "release_files": "WITH m AS (SELECT max(doc_id) + 1 AS n FROM documents), d AS (SELECT source, doc_id, text, r FROM documents, m, unnest(range(1, 11)) AS u(r) WHERE r >= doc_id * 10 // n + 1) SELECT source AS lineage, CAST(r AS INT) AS generation, octet_length(encode(string_agg(text, chr(10) ORDER BY doc_id))) AS n_bytes, md5(string_agg(text, chr(10) ORDER BY doc_id)) AS content_md5 FROM d GROUP BY 1, 2",
     "transcript_files": "WITH t AS (SELECT conv_id, turn, string_agg(text || chr(10), '') OVER (PARTITION BY conv_id ORDER BY turn) AS c FROM conversations) SELECT CAST(conv_id AS VARCHAR) AS lineage, CAST(turn AS INT) AS generation, octet_length(encode(c)) AS n_bytes, md5(c) AS content_md5 FROM t",
     "pages_files": "SELECT page_id AS file_id, octet_length(encode(coalesce(html, ''))) AS n_bytes, md5(coalesce(html, '')) AS content_md5 FROM pages",
@@ -132,9 +190,9 @@ ORACLES = {
     "ingest_sliding": "WITH n AS (SELECT count(*) AS n FROM documents), e AS (SELECT ts, octet_length(encode(coalesce(text, ''))) AS b FROM events, n JOIN documents ON doc_id = event_id % n) SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - to_hours(CAST(6 * k AS INT)), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS files, CAST(sum(b) AS BIGINT) AS bytes FROM e, unnest(range(0, 4)) AS u(k) GROUP BY 1",
     "ingest_session": "WITH n AS (SELECT count(*) AS n FROM documents), e AS (SELECT ts, user_id, octet_length(encode(coalesce(text, ''))) AS b FROM events, n JOIN documents ON doc_id = event_id % n), m AS (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS f FROM e), s AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM m) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS files, CAST(sum(b) AS BIGINT) AS bytes FROM s GROUP BY user_id, k",
     "props_json_sizes": "SELECT event_type, count(*) AS events, CAST(sum(CAST(json_extract(props, '$.k') AS BIGINT)) AS BIGINT) AS k_sum, CAST(sum(octet_length(encode(props))) AS BIGINT) AS bytes FROM events GROUP BY 1",
-    "device_throughput": f"WITH {FIXED}, u AS (SELECT fp, max(length) AS l, sum(length) AS t FROM ch GROUP BY fp), x AS (SELECT sum(t) AS t, sum(l) AS l FROM u), dv AS (SELECT * FROM (VALUES ('hdd', 138.0::DOUBLE), ('sata', 520.0::DOUBLE), ('nvme', 1200.0::DOUBLE)) AS v(device, w)) SELECT device, t / l AS ratio, t / 1e6 / greatest(t * 0.33::DOUBLE / 1e6 / 250, l / 1e6 / w) AS mb_s FROM x, dv",
+    "device_throughput": f"WITH {CHUNKED}, w AS (SELECT sum(greatest(0, length - 128)) AS rolled FROM ch), u AS (SELECT fp, max(length) AS l, sum(length) AS t FROM ch GROUP BY fp), x AS (SELECT sum(t) AS t, sum(l) AS l FROM u), dv AS (SELECT * FROM (VALUES ('hdd', 138.0::DOUBLE), ('sata', 520.0::DOUBLE), ('nvme', 1200.0::DOUBLE)) AS v(device, w)) SELECT device, t / l AS ratio, t / 1e6 / greatest(rolled * (1 / 3.0::DOUBLE) / 1e6 / 250 + t * 0.33::DOUBLE / 1e6 / 250, l / 1e6 / dv.w) AS mb_s FROM x, dv, w",
     "file_assembly": "SELECT source, octet_length(encode(string_agg(text, chr(10) ORDER BY doc_id))) AS n_bytes, md5(string_agg(text, chr(10) ORDER BY doc_id)) AS content_md5 FROM documents GROUP BY 1",
-    "lru_touch": "SELECT user_id, CAST(event_id AS BIGINT) AS event_id, array_to_string(list_concat([CAST(round(value) AS INT)], list_filter([1, 2, 3], lambda x: x <> CAST(round(value) AS INT)))[1:2], ',') AS items FROM events",
+    "lru_touch": "WITH e AS (SELECT user_id, CAST(event_id AS BIGINT) AS event_id, CAST(round(value) AS INT) AS v FROM events), l AS (SELECT *, [lag(v, 1) OVER w, lag(v, 2) OVER w, lag(v, 3) OVER w] AS o FROM e WINDOW w AS (PARTITION BY user_id ORDER BY event_id)) SELECT user_id, event_id, array_to_string(list_concat([v], list_filter(o, lambda x: x IS NOT NULL AND x <> v))[1:2], ',') AS items FROM l",
     "udf_boundaries": f"WITH {cdc('rabin')} SELECT file_id, array_to_string(list(CAST(\"offset\" + length AS VARCHAR) ORDER BY seq), ',') AS ends FROM chunks GROUP BY file_id",
     "udtf_chunks": f"WITH {cdc('rabin')} SELECT file_id, seq, \"offset\", length, fp FROM chunks",
     "udaf_hints": "WITH r AS (SELECT user_id, CAST(round(value) AS INT) AS s, max(event_id) AS att FROM events WHERE value IS NOT NULL GROUP BY 1, 2) SELECT user_id, array_to_string((list(CAST(s AS VARCHAR) ORDER BY att DESC, s DESC))[1:2], ',') AS hints FROM r GROUP BY 1",

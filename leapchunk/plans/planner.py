@@ -20,9 +20,10 @@ def sampled_ratio(chunks: DataFrame, prefix: str = "0", by: tuple[str, ...] = ("
     return dedup_ratio(chunks.where(F.col("fp").startswith(prefix)), by)
 
 
-def plan_lineages(files: DataFrame, params: ChunkParams = SMALL, prefix: str = "0") -> DataFrame:
-    """(dataset, lineage, ratio, choice): leap where the sampled ratio promises duplicates, else regular."""
-    r = sampled_ratio(cdc_chunks(files, params), prefix, ("dataset", "lineage"))
+def plan_lineages(files: DataFrame, params: ChunkParams = SMALL) -> DataFrame:
+    """(dataset, lineage, ratio, choice): leap where the ratio of all chunks promises duplicates, else regular. Every lineage has a row."""
+    r = dedup_ratio(cdc_chunks(files, params), ("dataset", "lineage"))
+    r = files.select("dataset", "lineage").distinct().join(r, ["dataset", "lineage"], "left")
     return r.select("dataset", "lineage", "ratio", F.when(F.col("ratio") >= LEAST_RATIO, "leap").otherwise("regular").alias("choice"))
 
 

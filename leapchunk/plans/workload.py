@@ -12,24 +12,28 @@ from pyspark.sql import functions as F
 from ..sources import tables
 
 CHAIN_SCHEMA = "chain string, kind string, edit_share double, region double, versions int, edit_bytes int"
+#: Expected chunks of a block of a base, which one task edits: 64 MB at the standard sizes.
+BLOCK_CHUNKS = 8192
+#: Blocks at most that quantiles of the ids are asked for at once.
+MOST_BLOCKS = 10_000
 
 
 def edit_plan(chains: DataFrame, avg_size: int = 256, seed: int = 42) -> DataFrame:
-    """(chain, generation, slot, edit_no, kind): where each version differs from the one before.
+    """(chain, block, generation, slot, edit_no, kind): where each version of a block differs from the one before.
 
-    chains: CHAIN_SCHEMA with n_bytes. A slot is one expected chunk, so that no chunk is edited twice. The slots
-    of the region are ranked by an MD5 of (seed, chain, generation, slot) and the first ones taken. Insertions and
+    chains: CHAIN_SCHEMA with block and n_bytes. A slot is one expected chunk, so that no chunk is edited twice. The slots
+    of the region are ranked by an MD5 of (seed, chain, block, generation, slot) and the first ones taken. Insertions and
     deletions alternate by the digest's first digit.
     """
     slots = F.greatest(F.lit(1), F.floor(F.col("n_bytes") / avg_size)).cast("int")
     inside = F.greatest(F.lit(1), F.floor(slots * F.col("region"))).cast("int")
     d = chains.withColumn("edits", F.least(inside, F.greatest(F.lit(1), F.round(slots * F.col("edit_share")))).cast("int"))
-    d = d.select("chain", "kind", "edits", inside.alias("inside"), F.explode(F.sequence(F.lit(1), F.col("versions") - 1)).alias("generation"))
+    d = d.select("chain", "block", "kind", "edits", inside.alias("inside"), F.explode(F.sequence(F.lit(1), F.col("versions") - 1)).alias("generation"))
     d = d.select("*", F.explode(F.sequence(F.lit(0), F.col("inside") - 1)).alias("slot"))
-    d = d.withColumn("digest", F.md5(F.concat_ws("|", F.lit(str(seed)), "chain", F.col("generation").cast("string"), F.col("slot").cast("string")).cast("binary")))
-    ranked = d.withColumn("edit_no", F.row_number().over(Window.partitionBy("chain", "generation").orderBy("digest")))
+    d = d.withColumn("digest", F.md5(F.concat_ws("|", F.lit(str(seed)), "chain", *[F.col(c).cast("string") for c in ("block", "generation", "slot")]).cast("binary")))
+    ranked = d.withColumn("edit_no", F.row_number().over(Window.partitionBy("chain", "block", "generation").orderBy("digest")))
     kind = F.when(F.col("kind") == "overwrite", "overwrite").when(F.substring("digest", 1, 1) < "8", "insert").otherwise("delete")
-    return ranked.where("edit_no <= edits").select("chain", "generation", "slot", "edit_no", kind.alias("kind"), "digest")
+    return ranked.where("edit_no <= edits").select("chain", "block", "generation", "slot", "edit_no", kind.alias("kind"), "digest")
 
 
 def payload(digest: str, n: int) -> bytes:
@@ -57,39 +61,45 @@ def apply_edits(content: bytes, edits: list[tuple[int, str, str]], slots: int, n
 def version_chain(base: DataFrame, chains: DataFrame, avg_size: int = 256, seed: int = 42) -> DataFrame:
     """Files of all chains: version 0 is the base, each later one is the version before with its edits.
 
-    base: one row (content). chains: CHAIN_SCHEMA. A chain is a lineage and a dataset of its own.
+    base: (block, content), one row for each block of the base. chains: CHAIN_SCHEMA, a short list, which is what is broadcast. A chain is a dataset,
+    a block of it a lineage, so that blocks are made and chunked side by side and no task holds more than one.
     """
-    sized = chains.crossJoin(F.broadcast(base.select("content", F.octet_length("content").alias("n_bytes"))))
-    plan = edit_plan(sized.drop("content"), avg_size, seed).groupBy("chain").agg(F.collect_list(F.struct("generation", "slot", "kind", "digest")).alias("plan"))
+    sized = base.withColumn("n_bytes", F.octet_length("content")).crossJoin(F.broadcast(chains))
+    plan = edit_plan(sized.drop("content"), avg_size, seed).groupBy("chain", "block").agg(F.collect_list(F.struct("generation", "slot", "kind", "digest")).alias("plan"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for chain, versions, n, content, plan in zip(*(batch.column(k).to_pylist() for k in range(5))):
+            for chain, block, versions, n, content, plan in zip(*(batch.column(k).to_pylist() for k in range(6))):
                 slots, by = max(1, len(content) // avg_size), {}
                 for e in plan:
                     by.setdefault(e["generation"], []).append((e["slot"], e["kind"], e["digest"]))
                 for g in range(versions):
                     if g:
                         content = apply_edits(content, by.get(g, []), slots, n)
-                    yield pa.RecordBatch.from_arrays([pa.array([chain]), pa.array([g], pa.int32()), pa.array([content], pa.binary())], ["chain", "generation", "content"])
+                    yield pa.RecordBatch.from_arrays([pa.array([chain]), pa.array([block]), pa.array([g], pa.int32()), pa.array([content], pa.binary())], ["chain", "block", "generation", "content"])
 
-    made = sized.join(plan, "chain").select("chain", "versions", "edit_bytes", "content", "plan").repartition("chain").mapInArrow(run, "chain string, generation int, content binary")
-    return made.select(F.col("chain").alias("dataset"), F.col("chain").alias("lineage"), "generation", F.lit(0).cast("bigint").alias("file_id"), "content", F.octet_length("content").cast("bigint").alias("n_bytes"))
+    made = sized.join(plan, ["chain", "block"]).select("chain", "block", "versions", "edit_bytes", "content", "plan").repartition("chain", "block").mapInArrow(run, "chain string, block bigint, generation int, content binary")
+    return made.select(F.col("chain").alias("dataset"), F.concat_ws("/", "chain", F.col("block").cast("string")).alias("lineage"), "generation", F.lit(0).cast("bigint").alias("file_id"), "content", F.octet_length("content").cast("bigint").alias("n_bytes"))
 
 
-def base_file(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All turns of all conversations, a line each, as one file: the base of the synthetic chains."""
-    c = tables.table(spark, sf_dir, "conversations")
-    text = tables.assemble(c.withColumn("one", F.lit(1)), ["one"], [F.col("conv_id"), F.col("turn")], F.col("text"))
-    return text.select(F.encode("text", "UTF-8").alias("content"))
+def base_blocks(spark: SparkSession, sf_dir: str, block_bytes: int, table: str = "documents") -> DataFrame:
+    """(block, content): the texts of a table in order of their ids, a line each, cut at ids into blocks of about ``block_bytes``: the base of the synthetic chains."""
+    key = {"documents": ["doc_id"], "conversations": ["conv_id", "turn"]}[table]
+    d = tables.table(spark, sf_dir, table).select(*key, F.coalesce("text", F.lit("")).alias("text"))
+    parts = min(MOST_BLOCKS, max(1, -(-(d.agg(F.sum(F.octet_length("text").cast("bigint") + 1)).first()[0] or 0) // block_bytes)))
+    cuts = sorted(set(d.agg(F.percentile_approx(key[0], [k / parts for k in range(1, parts)], 20 * parts)).first()[0])) if parts > 1 else []
+    number = F.size(F.filter(F.split(F.lit(",".join(map(str, cuts))), ",").cast("array<bigint>"), lambda c: c < F.col(key[0]))) if cuts else F.lit(0)
+    text = tables.assemble(d.withColumn("block", number.cast("bigint")), ["block"], list(map(F.col, key)), F.col("text"))
+    return text.select("block", F.encode("text", "UTF-8").alias("content"))
 
 
 SHARES = (0.016, 0.032, 0.08, 0.16, 0.32)
 
 
-def edit_chains(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("id", "overwrite"), shares: tuple[float, ...] = SHARES, regions: tuple[float, ...] = (1.0,), versions: int = 10, edit_bytes: int = 16) -> DataFrame:
+def edit_chains(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("id", "overwrite"), shares: tuple[float, ...] = SHARES, regions: tuple[float, ...] = (1.0,), versions: int = 10, edit_bytes: int = 16, avg_size: int = 256) -> DataFrame:
+    """Chains of versions of all documents; a slot of ``avg_size`` bytes is edited at most once a version."""
     rows = [(f"{k}-{s * 100:g}-{r:g}", k, s, r, versions, edit_bytes) for k in kinds for s in shares for r in regions]
-    return version_chain(base_file(spark, sf_dir), spark.createDataFrame(rows, CHAIN_SCHEMA))
+    return version_chain(base_blocks(spark, sf_dir, BLOCK_CHUNKS * avg_size), spark.createDataFrame(rows, CHAIN_SCHEMA), avg_size)
 
 
 #: Chains that stand for collections of many versions: (name, versions, share of chunks edited).
@@ -98,7 +108,7 @@ MANY_VERSIONS = (("R5", 20, 0.005), ("R6", 24, 0.005), ("R7", 30, 0.005), ("R8",
 
 def many_version_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = [(n, "id", s, 1.0, v, 16) for n, v, s in MANY_VERSIONS]
-    return version_chain(base_file(spark, sf_dir), spark.createDataFrame(rows, CHAIN_SCHEMA))
+    return version_chain(base_blocks(spark, sf_dir, BLOCK_CHUNKS * 256, "conversations"), spark.createDataFrame(rows, CHAIN_SCHEMA))
 
 
 def real_files(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import registry
@@ -14,7 +14,7 @@ from .operators import measures as M
 from .operators import pool as P
 from .operators import recipes as R
 from .operators import relational as O
-from .operators.chunkers import cdc_chunks, fixed_chunks, ideal_chunks, segmented_cdc_chunks
+from .operators.chunkers import cdc_chunks, cdc_sql, fixed_chunks, ideal_chunks, segmented_cdc_chunks
 from .operators.leap import leap_chunks, learnt, static_leap_chunks
 from .params import ACCEPT, SMALL, HintParams
 from .plans import experiments as X
@@ -38,8 +38,13 @@ def docs(spark: SparkSession, d: str) -> DataFrame:
 
 
 def turns(spark: SparkSession, d: str) -> DataFrame:
-    """Transcripts in fixed chunks: many duplicates, and cheap to redo in SQL."""
-    return fixed_chunks(T.transcript_files(spark, d), 256)
+    """Transcripts in regular chunks: many duplicates, sizes that vary."""
+    return cdc_chunks(T.transcript_files(spark, d), SMALL, "gear")
+
+
+def chunked(spark: SparkSession, d: str) -> DataFrame:
+    """documents in regular chunks."""
+    return cdc_chunks(docs(spark, d), SMALL, "gear")
 
 
 def fixed(spark: SparkSession, d: str) -> DataFrame:
@@ -64,6 +69,11 @@ def cdc_gear_chunks(spark, d):
     return cdc_chunks(docs(spark, d), SMALL, "gear").select(*CHUNK)
 
 
+@query
+def cdc_sql_chunks(spark, d):
+    return cdc_sql(docs(spark, d), SMALL.with_hash("gear")).select(*CHUNK)
+
+
 @query
 def cdc_rabin_chunks(spark, d):
     return cdc_chunks(docs(spark, d)).select(*CHUNK)
@@ -120,7 +130,7 @@ def _leap(accept: str, exec: str) -> Query:
 
 
 for _a in ("FF", "RWT", "MT"):
-    for _e in ("lineage", "snapshot"):
+    for _e in ("lineage", "snapshot", "shared"):
         QUERIES[f"leap_{_a.lower()}_{_e}"] = _leap(_a, _e)
 
 
@@ -129,6 +139,12 @@ def leap_fpt_chunks(spark, d):
     return leap_chunks(docs(spark, d), accept="FPT").select(*CHUNK[:-1])
 
 
+@query
+def leap_shared_fpt_chunks(spark, d):
+    """Parallel ingestion over one index: the files of the one lineage in any task, regular chunking's chunks."""
+    return leap_chunks(docs(spark, d), accept="FPT", exec="shared").select(*CHUNK[:-1])
+
+
 def _worst(accept: str) -> Query:
     return lambda spark, d: leap_chunks(docs(spark, d), hints=HintParams(force_miss=True), accept=accept).select(*CHUNK[:-1])
 
@@ -137,13 +153,15 @@ for _a in ("RWT", "MT", "FPT"):
     QUERIES[f"worst_case_chunks_{_a.lower()}"] = _worst(_a)
 
 
-def _static(accept: str) -> Query:
-    def run(spark, d):
-        files = T.release_files(spark, d)
-        old = cdc_chunks(files.where("generation = 9"))
-        return static_leap_chunks(files.where("generation = 10"), learnt(old, SMALL.min_size), accept=accept).select("lineage", "seq", "offset", "length", "fp", "mode", "slot")
+def static_chunks(spark: SparkSession, d: str, accept: str) -> DataFrame:
+    """Transcripts after the fifth turn against the hints of the fifth ones, which stand still."""
+    files = T.transcript_files(spark, d)
+    old = cdc_chunks(files.where("generation = 4"))
+    return static_leap_chunks(files.where("generation > 4"), learnt(old, SMALL.min_size), hints=HintParams(learn=False), accept=accept)
 
-    return run
+
+def _static(accept: str) -> Query:
+    return lambda spark, d: static_chunks(spark, d, accept).select("lineage", "generation", "seq", "offset", "length", "fp", "mode", "slot")
 
 
 for _a in ACCEPT:
@@ -166,7 +184,7 @@ def leap_release_chain(spark, d):
 
 @query
 def mark_duplicates(spark, d):
-    return P.mark_duplicates(turns(spark, d)).select("file_id", "seq", "fp", "is_dup")
+    return P.mark_duplicates(turns(spark, d)).select("file_id", "seq", "fp", "last_byte", "is_dup")
 
 
 @query
@@ -188,7 +206,7 @@ def restore_digest(spark, d):
 
 
 def _hints(k: int) -> Query:
-    return lambda spark, d: P.learn_hints(turns(spark, d), k).select("fp", F.array_join(F.transform("hints", lambda x: x["size"].cast("string")), ",").alias("hints"))
+    return lambda spark, d: P.learn_hints(turns(spark, d), k).select("fp", F.array_join(F.transform("hints", lambda x: F.concat_ws(":", x["size"].cast("string"), x["last_byte"].cast("string"))), ",").alias("hints"))
 
 
 for _k in (1, 2):
@@ -214,7 +232,7 @@ def _lookup(how: str) -> Query:
     return run
 
 
-for _h in ("shuffle_hash", "merge"):
+for _h in ("shuffle_hash", "merge", "broadcast"):
     QUERIES[f"pool_lookup_{_h}"] = _lookup(_h)
 
 
@@ -232,9 +250,12 @@ def dup_chunks_semi(spark, d):
 
 @query
 def lru_touch(spark, d):
-    e = T.table(spark, d, "events")
-    items = F.array(F.lit(1), F.lit(2), F.lit(3))
-    return e.select("user_id", "event_id", F.array_join(P.lru_touch(items, F.round("value").cast("int"), 2).cast("array<string>"), ",").alias("items"))
+    """Each event's value joins the list of its user's three before it."""
+    e = T.table(spark, d, "events").select("user_id", "event_id", F.round("value").cast("int").alias("v"))
+    w = Window.partitionBy("user_id").orderBy("event_id")
+    items = F.array_compact(F.array(*[F.lag("v", k).over(w) for k in (1, 2, 3)]))
+    e = e.withColumn("items", items)
+    return e.select("user_id", "event_id", F.array_join(P.lru_touch(F.col("items"), F.col("v"), 2).cast("array<string>"), ",").alias("items"))
 
 
 # -- locality ----------------------------------------------------------------------------------------------
@@ -262,16 +283,23 @@ def lq_cdf(spark, d):
 # -- likeness ------------------------------------------------------------------------------------------------
 
 
+def _later(spark, d):
+    return cdc_chunks(T.transcript_files(spark, d).where("generation > 4"))
+
+
 @query
 def boundary_likeness(spark, d):
-    files = docs(spark, d)
-    return K.boundary_likeness(fixed_chunks(files, 256), fixed_chunks(files, 128)).select("both", "only_a", "only_b", "jaccard")
+    return K.boundary_likeness(static_chunks(spark, d, "FF"), _later(spark, d)).select("both", "only_a", "only_b", "jaccard")
+
+
+@query
+def chunk_set_likeness(spark, d):
+    return K.chunk_set_likeness(static_chunks(spark, d, "FF"), _later(spark, d)).select("jaccard", "ratio_a", "ratio_b", "ratio_kept")
 
 
 @query
 def nearest_boundary(spark, d):
-    files = docs(spark, d)
-    return K.nearest_boundary(fixed_chunks(files, 256), fixed_chunks(files, 200)).select("file_id", "end", "nearest")
+    return K.nearest_boundary(static_chunks(spark, d, "FF"), _later(spark, d)).select("file_id", "end", "nearest")
 
 
 # -- relational ----------------------------------------------------------------------------------------------
@@ -305,7 +333,7 @@ def edits_in_chunks(spark, d):
 def _grouping(how: str) -> Query:
     def run(spark, d):
         by = T.table(spark, d, "documents").select(F.col("doc_id").alias("file_id"), "source", "lang")
-        return O.ratio_cube(fixed(spark, d).join(by, "file_id"), ("source", "lang"), how)
+        return O.ratio_cube(chunked(spark, d).join(by, "file_id"), ("source", "lang"), how)
 
     return run
 
@@ -316,7 +344,7 @@ for _h in ("cube", "rollup"):
 
 @query
 def ratio_by_label(spark, d):
-    return O.ratio_by_label(fixed(spark, d), T.table(spark, d, "labels")).select("quality", "toxic", "input_bytes", "stored_bytes", "ratio")
+    return O.ratio_by_label(chunked(spark, d), T.table(spark, d, "labels")).select("quality", "toxic", "input_bytes", "stored_bytes", "ratio")
 
 
 @query
@@ -331,7 +359,7 @@ def running_unique_bytes(spark, d):
 
 @query
 def nearby_bytes(spark, d):
-    return O.nearby_bytes(fixed(spark, d), 1024).select("file_id", "seq", "nearby")
+    return O.nearby_bytes(chunked(spark, d), 1024).select("file_id", "seq", "nearby")
 
 
 @query
@@ -341,17 +369,20 @@ def rank_chunks(spark, d):
 
 @query
 def size_percentiles(spark, d):
-    return O.size_percentiles(fixed(spark, d)).drop("dataset")
+    return O.size_percentiles(chunked(spark, d)).drop("dataset")
 
 
 @query
 def sampled_ratio(spark, d):
-    return planner.sampled_ratio(fixed(spark, d)).select("ratio")
+    return planner.sampled_ratio(chunked(spark, d)).select("ratio")
 
 
 @query
 def approx_ratio(spark, d):
-    return O.approx_ratio(fixed(spark, d))
+    """The sketch's ratio against the exact one: whether it is within five times its stated error."""
+    c = chunked(spark, d)
+    exact = M.dedup_ratio(c).select("dataset", (F.col("chunks") / F.col("unique_chunks")).alias("exact_ratio"))
+    return O.approx_ratio(c, 0.02).join(exact, "dataset").select("exact_ratio", (F.abs(F.col("approx_ratio") / F.col("exact_ratio") - 1) < 0.1).alias("within"))
 
 
 @query
@@ -369,6 +400,30 @@ def methods_pivot(spark, d):
     return O.compare_methods(X.compare(cut_lineage(T.release_files(spark, d))))
 
 
+@query
+def methods_unpivot(spark, d):
+    return O.uncompare(methods_pivot(spark, d))
+
+
+def _costs(spark, d) -> dict[str, tuple[DataFrame, DataFrame]]:
+    """Cost records and ratios of the release chains, leap (FF) and regular."""
+    files = cut_lineage(T.release_files(spark, d))
+    made = {m: cut_lineage(X.chunk_by(files, m, SMALL)) for m in ("FF", "regular")}
+    return {m: (M.to_costs(c), M.dedup_ratio(c)) for m, c in made.items()}
+
+
+@query
+def leap_speedup(spark, d):
+    c = _costs(spark, d)
+    return M.speedup(c["FF"][0], c["regular"][0]).join(M.ratio_preservation(c["FF"][1], c["regular"][1]), "dataset")
+
+
+@query
+def leap_cpu_speedup(spark, d):
+    c = _costs(spark, d)
+    return M.cpu_speedup(M.cpu_breakdown(*c["FF"]), M.cpu_breakdown(*c["regular"]))
+
+
 @query
 def slot_map(spark, d):
     return O.slot_map(M.to_costs(leap_chunks(T.release_files(spark, d), hints=HintParams(k=4), accept="RWT"))).select("dataset", F.to_json("hits").alias("hits"))
@@ -389,6 +444,7 @@ def _files(build: Callable, *keys: str) -> Query:
 QUERIES["release_files"] = _files(T.release_files, "lineage", "generation")
 QUERIES["transcript_files"] = _files(T.transcript_files, "lineage", "generation")
 QUERIES["pages_files"] = _files(T.pages_files, "file_id")
+QUERIES["volume_files"] = _files(T.volume_files, "file_id")
 QUERIES["snapshot_orders_files"] = _files(T.order_snapshots, "generation")
 
 
@@ -407,8 +463,24 @@ def embedding_fixed_ratio(spark, d):
 
 @query
 def edit_plan(spark, d):
-    chain = spark.createDataFrame([("chain", "id", 0.08, 1.0, 10, 16, 128000)], workload.CHAIN_SCHEMA + ", n_bytes int")
-    return workload.edit_plan(chain).select("generation", "slot", "edit_no", "kind")
+    """Where the versions of one file of all documents differ."""
+    size = docs(spark, d).agg(F.sum("n_bytes").cast("int").alias("n_bytes"))
+    chain = spark.createDataFrame([("chain", "id", 0.08, 1.0, 10, 16)], workload.CHAIN_SCHEMA).crossJoin(F.broadcast(size))
+    return workload.edit_plan(chain.withColumn("block", F.lit(0).cast("bigint"))).select("generation", "slot", "edit_no", "kind")
+
+
+@query
+def edited_names(spark, d):
+    """Part names with four characters written over, and how far that takes them."""
+    p = T.table(spark, d, "part")
+    new = F.overlay("p_name", F.lit("edit"), 3, 4)
+    return p.select("p_partkey", new.alias("edited"), F.levenshtein("p_name", new).alias("distance"))
+
+
+@query
+def source_members(spark, d):
+    """The languages of each source in one string."""
+    return T.table(spark, d, "documents").select("source", "lang").distinct().groupBy("source").agg(F.expr("listagg(lang, ',') WITHIN GROUP (ORDER BY lang)").alias("langs"))
 
 
 # -- functions and SQL ---------------------------------------------------------------------------------------------
@@ -447,8 +519,8 @@ def props_json_sizes(spark, d):
 
 @query
 def device_throughput(spark, d):
-    c = fixed(spark, d)
-    return M.throughput(M.to_costs(c), M.dedup_ratio(c)).drop("dataset")
+    c = chunked(spark, d)
+    return M.throughput(M.to_costs(c), M.dedup_ratio(c), hash="gear").drop("dataset")
 
 
 # -- the ingest log ---------------------------------------------------------------------------------------------------
@@ -476,5 +548,5 @@ def ingest_session(spark, d):
 
 # -- experiments ------------------------------------------------------------------------------------------------------
 
-for _f in (X.fig_locality, X.fig_lq_cdf, X.fig_edits, X.fig_region, X.fig_min_size, X.fig_hash, X.fig_worst_case, X.fig_real, X.fig_slots, X.fig_list_len, X.fig_breakdown, X.fig_cpu, X.fig_throughput, X.likeness):
+for _f in (X.fig_locality, X.fig_lq_cdf, X.fig_edits, X.fig_edits_standard, X.fig_region, X.fig_min_size, X.fig_hash, X.fig_worst_case, X.fig_real, X.fig_slots, X.fig_list_len, X.fig_breakdown, X.fig_cpu, X.fig_throughput, X.likeness):
     QUERIES[_f.__name__] = _f

@@ -43,6 +43,22 @@ def test_chunk_store_source(spark, sf, tmp_path):
     assert [r.file_id for r in one.collect()] == [7]
 
 
+def test_chunk_store_keeps_one_attempt_of_a_task(tmp_path):
+    """A task that dies after it wrote, and is run again; then a write that fails as a whole."""
+    import pyarrow as pa
+
+    batch = pa.RecordBatch.from_pylist([{"lineage": "l", "generation": 0, "file_id": k, "content": bytes(range(256)) * 9} for k in range(3)])
+    w = chunkstore.ChunkStoreWriter({"path": str(tmp_path)})
+    w.write(iter([batch]))
+    w.commit([w.write(iter([batch])), None])
+    failed = chunkstore.ChunkStoreWriter({"path": str(tmp_path)})
+    failed.abort([failed.write(iter([batch]))])
+    read = chunkstore.ChunkStoreReader({"path": str(tmp_path)})
+    rows = [r for p in read.partitions() for r in read.read(p)]
+    assert sorted(r[2] for r in rows) == [0, 1, 2] and all(r[3] == bytes(range(256)) * 9 for r in rows)
+    assert not list((tmp_path / "_staged").iterdir())
+
+
 def test_raw_files(spark, tmp_path):
     for k in range(3):
         (tmp_path / f"f{k}.bin").write_bytes(b"abc" * 500 * (k + 1))
