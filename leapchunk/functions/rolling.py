@@ -36,16 +36,17 @@ def times_x(v: np.ndarray, s: int) -> np.ndarray:
 
 
 @cache
-def product_tables(s: int) -> tuple[np.ndarray, np.ndarray]:
-    """Products of x^s with the low 16 and the high 15 bits of a polynomial."""
-    low = times_x(np.arange(1 << 16, dtype=np.int64), s).astype(np.uint32)
-    high = times_x(np.arange(1 << 15, dtype=np.int64) << np.int64(16), s).astype(np.uint32)
-    return low, high
+def product_tables(s: int) -> tuple[np.ndarray, ...]:
+    """Products of x^s with each byte of a polynomial, lowest first; small enough to stay in the first cache."""
+    return tuple(times_x(np.arange(256, dtype=np.int64) << np.int64(8 * k) & MASK31, s).astype(np.uint32) for k in range(4))
 
 
 def shifted(v: np.ndarray, s: int) -> np.ndarray:
-    low, high = product_tables(s)
-    return low[v & np.uint32(0xFFFF)] ^ high[v >> np.uint32(16)]
+    raw = np.ascontiguousarray(v).view(np.uint8)
+    out, *others = (t.take(raw[k::4], mode="wrap") for k, t in enumerate(product_tables(s)))
+    for x in others:
+        np.bitwise_xor(out, x, out=out)
+    return out
 
 
 def rabin_hashes(data: np.ndarray) -> np.ndarray:
@@ -156,41 +157,46 @@ def flat_tables(name: str) -> tuple[np.ndarray, np.ndarray]:
 class Roller:
     """Candidate boundaries of one file, hashed only where the window really rolls.
 
-    A first roll hashes what the chunk may span; rolls that follow one another hash ever longer stretches ahead, up to ``MOST_AHEAD``
-    bytes, so that a file that is rolled throughout is hashed in long stretches and one that is leapt through only near its misses.
+    A roll hashes ``STEP`` bytes at a time from its chunk's least size on, until a boundary shows. Where such steps would take more than a
+    share ``OFTEN`` of the last ``SPAN`` bytes, hashing all of the next ``AHEAD`` bytes at once is cheaper by the byte and is done.
     """
 
-    MOST_AHEAD = {"rabin": 1 << 20, "gear": 1 << 16}
+    STEP, SPAN = 4096, 1 << 17
+    AHEAD = {"rabin": 1 << 20, "gear": 1 << 16}
+    OFTEN = {"rabin": 0.25, "gear": 0.6}
 
     def __init__(self, data: np.ndarray, p: ChunkParams):
         self.data, self.p = data, p
-        #: offsets lo < end <= hi are known
+        #: candidates lo < end <= hi are known
         self.lo = self.hi = 0
         self.at: list[int] = []
-        self.ahead = p.max_size
-
-    def _know(self, first: int, last: int) -> None:
-        """Makes the candidates from ``first`` to ``last`` known."""
-        if self.lo < first and last <= self.hi:
-            return
-        w, n = self.p.effective_window, len(self.data)
-        # a roll that begins where the known stretch ends goes on; its next stretch is longer
-        going = self.lo < first <= self.hi + self.p.max_size
-        self.ahead = min(self.MOST_AHEAD[self.p.hash], 4 * self.ahead) if going else self.p.max_size
-        lo = first - 1
-        hi = min(n, max(last, lo + self.ahead))
-        begin = max(0, lo - w + 1)
-        found = positions(self.data[begin:hi], self.p) + begin
-        self.lo, self.hi, self.at = lo, hi, found[found > lo].tolist()
+        self.mark = self.asked = 0
+        self.often = False
 
     def next_boundary(self, start: int) -> tuple[int, str]:
         """End of the chunk that begins at ``start``, and why it ends there: hash, max or eof."""
+        if start - self.mark >= self.SPAN:
+            self.often = self.asked > self.OFTEN[self.p.hash] * (start - self.mark)
+            self.mark, self.asked = start, 0
+        end, cut = self._next(start)
+        self.asked += -(-(end - start - self.p.min_size) // self.STEP) * self.STEP
+        return end, cut
+
+    def _next(self, start: int) -> tuple[int, str]:
         n, p = len(self.data), self.p
         if n - start <= p.min_size:
             return n, "eof"
         first, last = start + p.min_size, min(n, start + p.max_size)
-        self._know(first, last)
-        k = bisect_left(self.at, first)
-        if k < len(self.at) and self.at[k] <= last:
-            return self.at[k], "hash"
-        return (last, "max") if last == start + p.max_size else (n, "eof")
+        if not self.lo < first <= self.hi + 1:
+            self.lo = self.hi = first - 1
+            self.at = []
+        while True:
+            k = bisect_left(self.at, first)
+            if k < len(self.at) and self.at[k] <= last:
+                return self.at[k], "hash"
+            if self.hi >= last:
+                return (last, "max") if last == start + p.max_size else (n, "eof")
+            begin, hi = max(0, self.hi - p.effective_window + 1), min(n, self.hi + (self.AHEAD[p.hash] if self.often else self.STEP))
+            found = positions(self.data[begin:hi], p) + begin
+            self.at = self.at[k:] + found[found > self.hi].tolist()
+            self.lo, self.hi = max(self.lo, first - 1), hi
