@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 from ..sources import tables
 
 CHAIN_SCHEMA = "chain string, kind string, edit_share double, region double, versions int, edit_bytes int"
-#: Expected chunks of a block of a base, which one task edits: 64 MB at the standard sizes.
-BLOCK_CHUNKS = 8192
+#: Expected chunks of a block of a base, which one task edits: 8 MB at the standard sizes.
+BLOCK_CHUNKS = 1024
 #: Blocks at most that quantiles of the ids are asked for at once.
 MOST_BLOCKS = 10_000
 
@@ -108,7 +108,7 @@ MANY_VERSIONS = (("R5", 20, 0.005), ("R6", 24, 0.005), ("R7", 30, 0.005), ("R8",
 
 def many_version_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = [(n, "id", s, 1.0, v, 16) for n, v, s in MANY_VERSIONS]
-    return version_chain(base_blocks(spark, sf_dir, BLOCK_CHUNKS * 256, "conversations"), spark.createDataFrame(rows, CHAIN_SCHEMA))
+    return version_chain(base_blocks(spark, sf_dir, 8 * BLOCK_CHUNKS * 256, "conversations"), spark.createDataFrame(rows, CHAIN_SCHEMA))
 
 
 def real_files(spark: SparkSession, sf_dir: str) -> DataFrame:
