@@ -27,8 +27,10 @@ def cut_lineage(df: DataFrame, by: str | None = None) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/leap-{uuid.uuid4().hex}"
     _paths.append((spark, path))
-    # row groups are closed by bytes even if rows are few and large: a reader takes up to a whole group at a time
-    out = df.write.option("parquet.block.size", 32 << 20).option("parquet.page.size.row.check.min", 1)
+    out = df.write
+    if "content" in df.columns:
+        # files may be large: row groups are closed by bytes after few rows, as a reader takes up to a whole group at a time
+        out = out.option("parquet.block.size", 8 << 20).option("parquet.page.size.row.check.min", 1)
     (out.partitionBy(by) if by else out).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
