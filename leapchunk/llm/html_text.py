@@ -2,9 +2,9 @@
 
 Markup is stripped into lines, one per block element, in page order. Lines inside page furniture (menus, headers, footers,
 sidebars, notices, adverts, forms, comments) are left out. A line's weight is the length of its text outside
-links; lines of an article that the page marks weigh more than all others together. A window slides over the lines and sums weights. The
-text begins where the sums surge and ends where they dive, on every page; of a page without marks each stretch
-that surges is text.
+links. A window slides over the lines and sums weights. Text begins where the sums surge and ends where they dive, on every page, and
+each stretch that surges is text. Where a page marks its article, the marks only set how high a surge must be and check the stretches:
+lines outside the article are dropped from them.
 
 Character references are decoded; white space inside a line becomes one space. A null or empty page, or one
 without text, gives an empty text. Unclosed tags and cut-off pages are read as far as they go. Pages are
@@ -154,14 +154,13 @@ def lines_of(page: str) -> list[tuple[str, int, bool, bool]]:
 def line_weights(lines: list[tuple[str, int, bool, bool]]) -> tuple[list[int], int, int]:
     """(weight of each line, sum over which a block surges, sum at which a stretch dives).
 
-    A line weighs the length of its text outside links. On a page that marks its article each marked line
-    weighs the length of all unmarked ones more, so that no block of them reaches a block with a marked line, however short that is.
+    A line weighs the length of its text outside links, in an article that the page marks of all its text. A block surges over a share of the
+    page's greatest one; where the page marks its article, at most over what the least block with a marked line has, so that no part of it is too short.
     """
-    plain = [w for _, w, _, _ in lines]
-    if not any(marked for *_, marked in lines):
-        return plain, int(LEAST_SHARE * max(block_sums(plain), default=0)), 0
-    level = sum(w for w, x in zip(plain, lines) if not x[3])
-    return [w + (level + 1) * x[3] for w, x in zip(plain, lines)], level, level
+    weights = [len(text) if marked else w for text, w, _, marked in lines]
+    sums = block_sums(weights)
+    surge = int(LEAST_SHARE * max(sums, default=0))
+    return weights, min([surge, *(s - 1 for s, x in zip(sums, lines) if x[3])]), 0
 
 
 def block_sums(weights: list[int], window: int = WINDOW) -> list[int]:
@@ -196,7 +195,7 @@ def surge_and_dive(weights: list[int], surge: int, dive: int = 0, window: int =
 
 
 def extract(page: str | None) -> str:
-    """The lines between surge and dive, furniture left out before blocks are summed; between two marked lines only marked ones."""
+    """The lines between surge and dive, furniture left out before blocks are summed; of a page that marks its article only marked ones."""
     lines = [x for x in lines_of(page or "") if not x[2]]
     marked = any(x[3] for x in lines)
     return "\n".join(x[0] for start, stop in surge_and_dive(*line_weights(lines)) for x in lines[start:stop] if x[3] >= marked)
