@@ -190,3 +190,33 @@ def test_roller_crosses_blocks():
         got.append((start, end))
         start = end
     assert got == whole
+
+
+@pytest.mark.parametrize("method", ["regular", "fixed", "FF", "RWT", "MT", "FPT"])
+def test_files_in_pieces_are_cut_like_whole_ones(method, monkeypatch):
+    """A file that comes in pieces is never held as a whole, and its chunks, costs and hints are those of the whole file."""
+    from leapchunk.functions import kernel
+
+    rng = np.random.default_rng(5)
+    old = rng.integers(0, 256, 60_000, np.uint8).tobytes()
+    files = [old, old[:20_000] + b"new" * 9 + old[20_000:] + bytes(3000), b"", old[:100], old + old]
+    monkeypatch.setattr(kernel, "WINDOW", 1500)
+    seen = []
+
+    def rows(cut_up):
+        pool, out = {}, []
+        for f in files:
+            given = (f[k : k + 700] for k in range(0, len(f), 700)) if cut_up else f
+            if method == "regular":
+                out.append(list(kernel.cdc_rows(given, TINY)))
+            elif method == "fixed":
+                out.append(list(kernel.fixed_rows(given, TINY.avg_size)))
+            else:
+                out.append(list(kernel.leap_rows(given, pool, TINY, HintParams(), method)))
+        return out
+
+    whole = rows(False)
+    part = kernel.Part
+    monkeypatch.setattr(kernel, "Part", lambda data, at, limit: seen.append(len(data)) or part(data, at, limit))
+    assert rows(True) == whole
+    assert 0 < max(seen) < 4000
