@@ -8,7 +8,7 @@ import reference as ref
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from leapchunk.functions.kernel import FIELDS, Overlay, SizeList, cdc_file, leap_file
+from leapchunk.functions.kernel import FIELDS, Overlay, SizeList, cdc_file, cdc_rows, leap_file, leap_rows
 from leapchunk.functions.rolling import Roller, gear_hashes, positions, rabin_hashes, window_passes
 from leapchunk.operators.chunkers import choose_boundaries
 from leapchunk.params import SMALL, STANDARD, ChunkParams, HintParams
@@ -220,3 +220,59 @@ def test_files_in_pieces_are_cut_like_whole_ones(method, monkeypatch):
     monkeypatch.setattr(kernel, "Part", lambda data, at, limit: seen.append(len(data)) or part(data, at, limit))
     assert rows(True) == whole
     assert 0 < max(seen) < 4000
+
+
+# -- versions of one file: sums of the kernels' rows without chunking again what is kept ---------------------------
+
+
+@pytest.mark.parametrize("name", ["rabin", "gear"])
+@pytest.mark.parametrize("kind,share", [("id", 0.016), ("id", 0.32), ("overwrite", 0.08)])
+def test_versions_sum_up_to_the_rows_of_the_kernels(name, kind, share, monkeypatch):
+    from leapchunk.functions import versions
+    from leapchunk.operators.summary import Tally
+    from leapchunk.params import ACCEPT, SMALL_WIDE
+    from leapchunk.plans import workload
+
+    rng = np.random.default_rng(7)
+    content = b"".join([rng.integers(97, 105, 30_000).astype(np.uint8).tobytes(), b"abcd " * 900, bytes(3000), rng.integers(0, 256, 20_000).astype(np.uint8).tobytes()])
+    content += content[4000:9000] + b"tail"
+    hashed = []
+    positions = versions.positions
+    monkeypatch.setattr(versions, "positions", lambda data, p: hashed.append(len(data)) or positions(data, p))
+    for p in (SMALL.with_hash(name), SMALL_WIDE.with_hash(name)):
+        hashed.clear()
+        slots, made, kept = len(content) // p.avg_size, [content], [[]]
+        for edits in workload.block_plan("c", kind, share, 1.0, 6, 0, len(content), p.avg_size):
+            kept.append(workload.kept_spans(len(made[-1]), edits, slots, 16))
+            made.append(workload.apply_edits(made[-1], edits, slots, 16))
+            assert all(made[-1][a : a + n] == made[-2][b : b + n] for a, b, n in kept[-1])
+        methods = ("regular", *ACCEPT, "RWT/1")
+        chunks, hints, begun = versions.Chunks(False), HintParams(k=3), []
+        for shift in (0, len(methods)):
+            # another chain of the same first version goes on from it
+            tracks = versions.chunk_versions(zip(made, kept), {m: 1 << shift + b for b, m in enumerate(methods)}, chunks, p, hints, begun)
+        if share == 0.016:
+            assert sum(hashed) < 2 * sum(map(len, made)) / 3
+        cut = {}
+        for bit, (m, t) in enumerate(zip(methods, tracks)):
+            want, pool, (accept, _, k) = Tally(4, cut, bit), {}, m.partition("/")
+            for c in made:
+                want.add(list(cdc_rows(c, p, show=bytes)) if m == "regular" else list(leap_rows(c, pool, p, HintParams(k=int(k) if k else 3), accept, show=bytes)))
+            assert t.record(4) == (want.sums, want.hits, want.tries), m
+        assert {d: (n, x & 63, x >> 6) for d, n, x in chunks.rows()} == {d: (x >> 8, x & 255, x & 255) for d, x in cut.items()}
+
+
+def test_versions_that_grow(monkeypatch):
+    from leapchunk.functions import versions
+
+    content = np.random.default_rng(3).integers(97, 100, 60_000).astype(np.uint8).tobytes()
+    ends = [0, 50, 9000, 9000, 30_000, 60_000]
+    for digests in (False, True):
+        monkeypatch.setattr(versions, "LOOK", 16 if digests else 4096)
+        view = memoryview(content)
+        kept = [[], *[[(0, 0, n)] for n in ends[:-1]]]
+        tracks = versions.chunk_versions(zip([view[:n] for n in ends], kept), {"regular": 1, "MT": 2}, versions.Chunks(digests), SMALL, HintParams())
+        pool = {}
+        rows = [[r for n in ends for r in cdc_file(content[:n], SMALL)], [r for n in ends for r in leap_file(content[:n], pool, SMALL, HintParams(), "MT")]]
+        for t, r in zip(tracks, rows):
+            assert (t.sums["chunks"], t.sums["n_bytes"], t.sums["bytes_rolled"]) == (len(r), sum(x[2] for x in r), sum(x[8] for x in r))
