@@ -276,3 +276,56 @@ def test_versions_that_grow(monkeypatch):
         rows = [[r for n in ends for r in cdc_file(content[:n], SMALL)], [r for n in ends for r in leap_file(content[:n], pool, SMALL, HintParams(), "MT")]]
         for t, r in zip(tracks, rows):
             assert (t.sums["chunks"], t.sums["n_bytes"], t.sums["bytes_rolled"]) == (len(r), sum(x[2] for x in r), sum(x[8] for x in r))
+
+
+# -- distinct chunks as columns, digests of many messages, parts of a file ------------------------------------------
+
+
+def test_distinct_chunks_are_joined_whatever_their_order(monkeypatch):
+    from leapchunk.functions import distinct
+
+    monkeypatch.setattr(distinct, "WAITING", 50)
+    rng = np.random.default_rng(5)
+    # digests that are alike in their first bytes, too
+    keys = [rng.bytes(20) for _ in range(80)] + [bytes(8) + bytes([k % 3]) + rng.bytes(11) for k in range(40)]
+    want, held, told = {}, distinct.Distinct(), []
+    for _ in range(60):
+        some = [keys[k] for k in rng.integers(0, len(keys), 9)]
+        masks = [1 << int(b) for b in rng.integers(0, 62, 9)]
+        held.add(some, [len(k) + k[9] for k in some], masks)
+        assert len(held) <= 2 * len(keys) + 50
+        for k, m in zip(some, masks):
+            want[k] = want.get(k, 0) | m
+        if rng.random() < 0.1:
+            told += held.packed(7)
+    told += held.packed(7)
+    assert not list(held.packed(7))
+    got = {}
+    for bucket in range(7):
+        parts = [data for b, data in told if b == bucket]
+        if not parts:
+            continue
+        fp, length, mask = distinct.joined([distinct.unpack(p) for p in parts])
+        got |= {f.tobytes(): (int(n), int(m)) for f, n, m in zip(fp, length, mask)}
+        assert len(fp) == len({f.tobytes() for f in fp})
+        assert sum(t[2] for t in distinct.totals(parts)) == len(fp) and sum(t[1] for t in distinct.totals(parts)) == int(length.sum())
+    assert got == {k: (20 + k[9], m) for k, m in want.items()}
+
+
+@pytest.mark.parametrize("method", ["regular", "FF", "RWT", "MT", "FPT"])
+def test_a_file_in_parts_up_to_any_end(method):
+    """Chunks up to a limit, then the rest up to an earlier end, are those of the file that ends there."""
+    from leapchunk.functions.kernel import Place
+
+    rng = np.random.default_rng(11)
+    content = rng.integers(97, 100, 9000).astype(np.uint8).tobytes()
+    content = content + content[500:6000] + bytes(2000) + content[3000:]
+    rows = (lambda c, pool, *at: list(cdc_rows(c, SMALL, bytes, *at))) if method == "regular" else (lambda c, pool, *at: list(leap_rows(c, pool, SMALL, HintParams(), method, bytes, *at)))
+    plain = lambda some: [r[2:5] + r[6:] for r in some]
+    done, pool, place = [], {}, Place()
+    for end in (0, 100, 400, 401, 9000, 9000, 12_345, 16_500, 18_000, len(content)):
+        done += rows(content, pool, place, max(place.start, end - SMALL.max_size + 1))
+        before = {k: v.items[:] for k, v in pool.items()}
+        tail = rows(memoryview(content)[:end], Overlay(pool), place.copy(), end)
+        assert {k: v.items for k, v in pool.items()} == before
+        assert plain(done + tail) == plain(rows(content[:end], {}))
