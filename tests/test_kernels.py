@@ -312,6 +312,16 @@ def test_distinct_chunks_are_joined_whatever_their_order(monkeypatch):
     assert got == {k: (20 + k[9], m) for k, m in want.items()}
 
 
+def test_digests_of_numbered_messages():
+    import hashlib
+
+    from leapchunk.functions.digests import numbered_heads
+
+    for head in (b"42|id-1.6-1|12|3|", b"", b"x" * 50, b"y" * 60):
+        for n in (0, 1, 10, 11, 1024, 9000):
+            assert numbered_heads(head, n).tolist() == [int(hashlib.md5(head + str(k).encode()).hexdigest()[:16], 16) for k in range(n)]
+
+
 @pytest.mark.parametrize("method", ["regular", "FF", "RWT", "MT", "FPT"])
 def test_a_file_in_parts_up_to_any_end(method):
     """Chunks up to a limit, then the rest up to an earlier end, are those of the file that ends there."""
