@@ -317,9 +317,26 @@ def test_digests_of_numbered_messages():
 
     from leapchunk.functions.digests import numbered_heads
 
-    for head in (b"42|id-1.6-1|12|3|", b"", b"x" * 50, b"y" * 60):
+    for heads in ([b"42|id-1.6-1|12|3|", b"", b"x" * 50], [b"y" * 60, b"z"], []):
         for n in (0, 1, 10, 11, 1024, 9000):
-            assert numbered_heads(head, n).tolist() == [int(hashlib.md5(head + str(k).encode()).hexdigest()[:16], 16) for k in range(n)]
+            want = [[int(hashlib.md5(h + str(k).encode()).hexdigest()[:16], 16) for k in range(n)] for h in heads]
+            assert numbered_heads(heads, n).tolist() == want
+
+
+def test_all_versions_of_a_block_are_ranked_together(monkeypatch):
+    """One pass of digests for the edits of all versions, which are those of the ranking by whole digests."""
+    import hashlib
+
+    from leapchunk.plans import workload
+
+    asked = []
+    plain = workload.numbered_heads
+    monkeypatch.setattr(workload, "numbered_heads", lambda heads, n: asked.append(len(heads)) or plain(heads, n))
+    got = workload.block_plan("c", "id", 0.1, 0.5, 6, 3, 100_000)
+    assert asked == [5]
+    for g, edits in enumerate(got, 1):
+        first = sorted((hashlib.md5(f"42|c|3|{g}|{k}".encode()).hexdigest(), k) for k in range(195))[:39]
+        assert [(k, d) for k, _, d in edits] == [(k, d) for d, k in first]
 
 
 @pytest.mark.parametrize("method", ["regular", "FF", "RWT", "MT", "FPT"])
