@@ -8,7 +8,7 @@ import reference as ref
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from leapchunk.functions.kernel import FIELDS, Overlay, SizeList, cdc_file, cdc_rows, leap_file, leap_rows
+from leapchunk.functions.kernel import FIELDS, Overlay, Pool, SizeList, cdc_file, cdc_rows, leap_file, leap_rows
 from leapchunk.functions.rolling import Roller, gear_hashes, positions, rabin_hashes, window_passes
 from leapchunk.operators.chunkers import choose_boundaries
 from leapchunk.params import SMALL, STANDARD, ChunkParams, HintParams
@@ -124,6 +124,22 @@ def test_overlay_leaves_the_frozen_pool_alone():
     assert a == b and {k: list(v.items) for k, v in frozen.items()} == before
 
 
+@pytest.mark.parametrize("accept", ["FF", "RWT", "MT", "FPT"])
+def test_a_pool_in_files_gives_what_one_in_memory_gives(accept, monkeypatch):
+    """Hints are kept however few of them memory holds, and every chunk is told of as new once."""
+    from leapchunk.functions import kernel
+
+    monkeypatch.setattr(kernel, "JOINED", 64)
+    plain, pool, data, told = {}, Pool(20, 2), text(6000, 3), []
+    for g in range(8):
+        assert leap_file(data, pool, TINY, HintParams(k=2), accept) == leap_file(data, plain, TINY, HintParams(k=2), accept)
+        told += pool.taken()
+        data = edited(data, g)
+    assert len(pool.own) <= 20 and len(pool.parts) < 6
+    assert sorted(told) == sorted(plain) and all(pool[fp].items == v.items for fp, v in plain.items())
+    assert bytes(20) not in pool
+
+
 # -- worked examples ----------------------------------------------------------------------------
 
 
